@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import host_rules
+from . import host_rules, simhash
 
 
 def queries() -> dict:
     return {
+        "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op8_host_rules": host_rules.op8_host_rules,
     }
 
