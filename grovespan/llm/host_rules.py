@@ -87,11 +87,12 @@ def shrunk_hosts(failed: DataFrame, host: str, flag: str, max_rate: float) -> Da
     """
     hosts = failed.groupBy(host).agg(F.count(F.lit(1)).alias("host_docs"), F.sum(F.col(flag).cast("long")).alias("host_failed"))
     rate = F.col("host_failed") / F.col("host_docs")
-    prior = hosts.agg(F.avg(rate).alias("m"), F.var_pop(rate).alias("v"))
-    k = F.when(F.col("v") > 0, F.least(F.greatest(F.col("m") * (1 - F.col("m")) / F.col("v") - 1, F.lit(0.0)), F.lit(1e6))).otherwise(F.lit(1e6))
-    prior = prior.select(F.lit(1).alias("one"), "m", k.alias("k"))
-    posterior = (F.col("host_failed") + F.col("m") * F.col("k")) / (F.col("host_docs") + F.col("k"))
-    return hosts.withColumn("one", F.lit(1)).join(prior, "one").select(F.col(host).alias("host_key"), "host_docs", "host_failed", (posterior > max_rate).alias("host_bad"))
+    # Two numbers reach the driver, however many hosts there are.
+    m, v = hosts.agg(F.avg(rate), F.var_pop(rate)).first()
+    m, v = m or 0.0, v or 0.0
+    k = min(max(m * (1 - m) / v - 1, 0.0), 1e6) if v > 0 else 1e6
+    posterior = (F.col("host_failed") + m * k) / (F.col("host_docs") + k)
+    return hosts.select(F.col(host).alias("host_key"), "host_docs", "host_failed", (posterior > max_rate).alias("host_bad"))
 
 
 def judge(df: DataFrame, text_col: str = "text", host_col: str = "source", keep: list[str] | None = None, max_rate: float = 0.5) -> tuple[DataFrame, dict[str, str]]:

@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from . import host_rules, simhash
+from . import decontaminate, host_rules, simhash
 
 
 def queries() -> dict:
     return {
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op8_host_rules": host_rules.op8_host_rules,
+        "op10_decontaminate": decontaminate.op10_decontaminate,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "op8_host_rules": host_rules.OP8_SQL,
+        "op10_decontaminate": decontaminate.OP10_SQL,
     }
