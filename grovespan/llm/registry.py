@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, host_rules, simhash
+from . import decontaminate, host_rules, pii, simhash
 
 
 def queries() -> dict:
     return {
+        "op5_pii_pseudonyms": pii.op5_pii_pseudonyms,
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op8_host_rules": host_rules.op8_host_rules,
         "op10_decontaminate": decontaminate.op10_decontaminate,
