@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, host_rules, pii, simhash
+from . import bpe, decontaminate, host_rules, pii, simhash
 
 
 def queries() -> dict:
     return {
+        "op1_bpe_round_trip": bpe.op1_bpe_round_trip,
         "op5_pii_pseudonyms": pii.op5_pii_pseudonyms,
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op8_host_rules": host_rules.op8_host_rules,
