@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import bpe, decontaminate, host_rules, pii, simhash
+from . import bpe, chat, decontaminate, host_rules, pii, simhash
 
 
 def queries() -> dict:
     return {
         "op1_bpe_round_trip": bpe.op1_bpe_round_trip,
+        "op3_chat_formatting": chat.op3_chat_formatting,
         "op5_pii_pseudonyms": pii.op5_pii_pseudonyms,
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op8_host_rules": host_rules.op8_host_rules,
@@ -17,6 +18,7 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op3_chat_formatting": chat.OP3_SQL,
         "op8_host_rules": host_rules.OP8_SQL,
         "op10_decontaminate": decontaminate.OP10_SQL,
     }
