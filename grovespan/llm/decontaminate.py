@@ -32,18 +32,24 @@ def words_of(text: str | Column) -> Column:
     return F.filter(F.split(F.lower(F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit(""))), r"[^\p{L}\p{N}]+"), lambda w: w != "")
 
 
-def shingle_strings(words: str, k: int = WORDS) -> Column:
-    w = F.col(words)
+def let(value: Column, body) -> Column:
+    """body(value), with value computed once: no rule of the optimizer copies a lambda's variable."""
+    return F.get(F.transform(F.array(value), lambda x: body(x)), F.lit(0))
+
+
+def shingle_strings(w: Column, k: int = WORDS) -> Column:
     some = F.transform(F.sequence(F.lit(1), F.size(w) - (k - 1)), lambda i: F.concat_ws(" ", F.slice(w, i, k)))
     return F.when(F.size(w) >= k, some).when(F.size(w) > 0, F.array(F.concat_ws(" ", w))).otherwise(F.array().cast("array<string>"))
 
 
-def shingle_hashes(words: str, k: int = WORDS) -> Column:
-    """One hash per shingle, over the words themselves: no string is built."""
-    w = F.col(words)
-    some = F.transform(F.sequence(F.lit(0), F.size(w) - k), lambda i: F.xxhash64(*[F.get(w, i + j) for j in range(k)]))
-    short = F.xxhash64(F.get(w, F.lit(0)), F.get(w, F.lit(1)), F.get(w, F.lit(2)), F.get(w, F.lit(3)), F.get(w, F.lit(4)))
-    return F.when(F.size(w) >= k, some).when(F.size(w) > 0, F.array(short)).otherwise(F.array().cast("array<long>"))
+def shingle_hashes(w: Column, k: int = WORDS) -> Column:
+    """One hash per shingle, over the hashes of its words: no string is built."""
+
+    def of_hashes(h: Column) -> Column:
+        some = F.transform(F.sequence(F.lit(0), F.size(h) - k), lambda i: F.xxhash64(*[F.get(h, i + j) for j in range(k)]))
+        return F.when(F.size(h) >= k, some).when(F.size(h) > 0, F.array(F.xxhash64(*[F.get(h, F.lit(j)) for j in range(k)]))).otherwise(F.array().cast("array<long>"))
+
+    return let(F.transform(w, lambda x: F.xxhash64(x)), of_hashes)
 
 
 def needed(n: Column, percent: int) -> Column:
@@ -53,8 +59,8 @@ def needed(n: Column, percent: int) -> Column:
 
 def item_index(items: DataFrame, id_col: str, text_col: str, percent: int) -> tuple[DataFrame, DataFrame]:
     """(item_id, shingles, n_item_shingles), and the sketches (h, item_id, least_shingles of the size class)."""
-    words = items.select(F.col(id_col).alias("item_id"), words_of(text_col).alias("w"))
-    flat = words.select("item_id", F.explode(F.arrays_zip(shingle_strings("w").alias("s"), shingle_hashes("w").alias("h"))).alias("x")).select("item_id", F.col("x.s").alias("s"), F.col("x.h").alias("h")).distinct()
+    shingles = let(words_of(text_col), lambda w: F.arrays_zip(shingle_strings(w).alias("s"), shingle_hashes(w).alias("h")))
+    flat = items.select(F.col(id_col).alias("item_id"), F.explode(shingles).alias("x")).select("item_id", F.col("x.s").alias("s"), F.col("x.h").alias("h")).distinct()
     whole = flat.groupBy("item_id").agg(F.collect_set("s").alias("shingles"), F.count(F.lit(1)).alias("n_item_shingles"))
     by_hash = Window.partitionBy("item_id").orderBy(F.xxhash64("h", F.lit(1)), "h", "s")
     ranked = flat.select("item_id", "h", F.row_number().over(by_hash).alias("rank"), F.count(F.lit(1)).over(Window.partitionBy("item_id")).alias("n"))
@@ -71,13 +77,14 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
     """
     whole, sketches = item_index(items, item_col, item_text, percent)
     base = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text_col).alias("doc_print"), F.col(text_col).alias("text"))
-    words = base.select("doc_id", "doc_print", words_of("text").alias("w"))
-    hashes = words.select("doc_id", "doc_print", F.explode(shingle_hashes("w")).alias("h"), F.greatest(F.size("w") - (WORDS - 1), F.lit(1)).alias("n"))
+    hashes = base.select("doc_id", "doc_print", let(words_of("text"), shingle_hashes).alias("hs"))
+    # Outer, since for a plain explode the optimizer adds a filter that computes all shingles a second time; the join drops nulls.
+    hashes = hashes.select("doc_id", "doc_print", F.explode_outer("hs").alias("h"), F.size("hs").alias("n"))
     found = hashes.join(sketches, (hashes.h == sketches.h) & (F.col("n") >= F.col("least_shingles"))).select("doc_id", "doc_print", "item_id").distinct()
     pairs = found.join(whole, "item_id").select(F.col("doc_id").alias("p_id"), F.col("doc_print").alias("p_print"), "item_id", "shingles", "n_item_shingles")
     both = base.join(pairs, base.doc_id.eqNullSafe(F.col("p_id")) & (base.doc_print == F.col("p_print")))
-    both = both.select("doc_id", "doc_print", "item_id", "n_item_shingles", "shingles", words_of("text").alias("w"))
-    checked = both.select("doc_id", "doc_print", "item_id", "n_item_shingles", F.size(F.array_intersect(shingle_strings("w"), F.col("shingles"))).cast("long").alias("n_shared"))
+    shared = let(words_of("text"), lambda w: F.size(F.array_intersect(shingle_strings(w), F.col("shingles"))))
+    checked = both.select("doc_id", "doc_print", "item_id", "n_item_shingles", shared.cast("long").alias("n_shared"))
     return checked.where(F.col("n_shared") >= needed(F.col("n_item_shingles"), percent)).distinct()
 
 
