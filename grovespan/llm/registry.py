@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, chat, decontaminate, host_rules, pii, simhash
+from . import bpe, chat, decontaminate, host_rules, pii, quality_model, simhash
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op3_chat_formatting": chat.op3_chat_formatting,
         "op5_pii_pseudonyms": pii.op5_pii_pseudonyms,
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
+        "op7_quality_classifier": quality_model.op7_quality_classifier,
         "op8_host_rules": host_rules.op8_host_rules,
         "op10_decontaminate": decontaminate.op10_decontaminate,
     }
