@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import bpe, chat, decontaminate, host_rules, pii, quality_model, simhash
+from . import bpe, chat, decontaminate, host_rules, pii, quality_model, simhash, warc
 
 
 def queries() -> dict:
     return {
         "op1_bpe_round_trip": bpe.op1_bpe_round_trip,
+        "op2_warc_derivatives": warc.op2_warc_derivatives,
         "op3_chat_formatting": chat.op3_chat_formatting,
         "op5_pii_pseudonyms": pii.op5_pii_pseudonyms,
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
