@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, chat, decontaminate, host_rules, pii, quality_model, simhash, warc
+from . import bpe, chat, decontaminate, host_rules, language_model, pii, quality_model, simhash, warc
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_bpe_round_trip": bpe.op1_bpe_round_trip,
         "op2_warc_derivatives": warc.op2_warc_derivatives,
         "op3_chat_formatting": chat.op3_chat_formatting,
+        "op4_stupid_backoff": language_model.op4_stupid_backoff,
         "op5_pii_pseudonyms": pii.op5_pii_pseudonyms,
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op7_quality_classifier": quality_model.op7_quality_classifier,
@@ -21,6 +22,7 @@ def queries() -> dict:
 def oracle_sql() -> dict[str, str]:
     return {
         "op3_chat_formatting": chat.OP3_SQL,
+        "op4_stupid_backoff": language_model.OP4_SQL,
         "op8_host_rules": host_rules.OP8_SQL,
         "op10_decontaminate": decontaminate.OP10_SQL,
     }
