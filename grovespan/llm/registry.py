@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, chat, decontaminate, host_rules, language_model, pii, quality_model, simhash, warc
+from . import bpe, chat, decontaminate, host_rules, language_model, pii, quality_model, simhash, suffix_dedup, warc
 
 
 def queries() -> dict:
@@ -15,6 +15,7 @@ def queries() -> dict:
         "op6_simhash_dedup": simhash.op6_simhash_dedup,
         "op7_quality_classifier": quality_model.op7_quality_classifier,
         "op8_host_rules": host_rules.op8_host_rules,
+        "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
         "op10_decontaminate": decontaminate.op10_decontaminate,
     }
 
