@@ -64,12 +64,20 @@ def _unplanes(data: bytes, n: int, kind: type) -> np.ndarray:
     return out.reshape(-1).view(kind)
 
 
+#: Differences of hashes fill about this many bytes evenly; what stands above them packs well.
+_EVEN = 5
+
+
 def pack_sorted(a: np.ndarray) -> bytes:
-    return _planes(np.diff(a, prepend=np.uint64(0)))
+    by_byte = np.ascontiguousarray(np.diff(a, prepend=np.uint64(0)).view(np.uint8).reshape(len(a), 8).T)
+    return by_byte[:_EVEN].tobytes() + zlib.compress(by_byte[_EVEN:].tobytes(), 1)
 
 
 def unpack_sorted(data: bytes, n: int) -> np.ndarray:
-    return np.cumsum(_unplanes(data, n, np.uint64), dtype=np.uint64)
+    out = np.empty((8, n), dtype=np.uint8)
+    out[:_EVEN] = np.frombuffer(data, dtype=np.uint8, count=_EVEN * n).reshape(_EVEN, n)
+    out[_EVEN:] = np.frombuffer(zlib.decompress(memoryview(data)[_EVEN * n :]), dtype=np.uint8).reshape(8 - _EVEN, n)
+    return np.cumsum(np.ascontiguousarray(out.T).reshape(-1).view(np.uint64), dtype=np.uint64)
 
 
 def pack_small(a: np.ndarray) -> bytes:
