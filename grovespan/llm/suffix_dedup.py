@@ -320,8 +320,10 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     keyed = keyed.withColumn("key", F.substring(F.unhex(F.sha2("text", 256)), 1, 16))
     texts = distinct_texts(keyed)
     runs = texts.select("key", "text").mapInArrow(_runs_of_texts(length, gram), "key binary, h long, ctx long, pos int, lo int, hi int")
-    # An anchor of many rows is added up before the exchange; the join back splits where it is skewed.
+    # An anchor of many rows is added up before the exchange.  The sums are written first, so that the join
+    # stands right on two exchanges, where Spark can split an anchor that very many texts share.
     twice = runs.groupBy("h").agg(F.count(F.lit(1)).alias("n"), (F.min("ctx") != F.max("ctx")).alias("mixed")).where("n > 1").select("h", "mixed")
+    twice = cut(twice)
     again = cut(runs.join(twice, "h"))
     contents = again.where("mixed").groupBy("h", "ctx").agg(F.count(F.lit(1)).alias("copies"), F.min(F.struct("key", "pos", "lo", "hi")).alias("at"))
     sizes = contents.groupBy("h").agg(F.count(F.lit(1)).alias("contents"), F.min("copies").alias("least"))
