@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from ..query.tree import CHILD, DESCENDANT, AllOf, AnyOf, Node, Step, Twig
 from .bits import FAR, bit, formula_column, gate_column, membership
 
-#: For documents that are dealt out in ranges instead of whole, see spine.py.
+#: Documents too large for one task are dealt out in ranges of starts instead, see ranges.py.
 DOC = "doc_id"
 
 
@@ -156,6 +156,10 @@ STRATEGIES = {"sweep": sweep, "ancestors": ancestors, "semijoin": semijoin}
 
 def satisfy(elements: DataFrame, twig: Twig, strategy: str = "auto") -> DataFrame:
     """Elements with sat_<step> columns.  `auto` is the sweep: one scan, one exchange, one sort for any formula."""
+    if strategy == "ranges":
+        from .ranges import sweep_ranges
+
+        return sweep_ranges(elements, twig)
     return STRATEGIES["sweep" if strategy == "auto" else strategy](elements, twig)
 
 
