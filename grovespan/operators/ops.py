@@ -198,8 +198,8 @@ def union_results(parts: list[DataFrame]) -> DataFrame:
 
 
 def micros(c: str = "ts") -> Column:
-    """Microseconds of a timestamp with or without zone (the session's zone is UTC)."""
-    return F.unix_micros(F.col(c).cast("timestamp"))
+    """Microseconds of a timestamp without zone, whatever the session's zone."""
+    return F.expr(f"timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', cast({c} AS TIMESTAMP_NTZ))")
 
 
 def is_wanted() -> Column:
@@ -208,8 +208,8 @@ def is_wanted() -> Column:
 
 def session_matches(events: DataFrame, minutes: int) -> DataFrame:
     """(user_id, session_us, n_events) of sessions with an error or a large purchase; a gap of `minutes` parts sessions."""
-    sessions = events.withColumn("t", F.col("ts").cast("timestamp")).groupBy("user_id", F.session_window("t", f"{minutes} minutes").alias("s")).agg(F.count(F.lit(1)).alias("n_events"), F.max(is_wanted()).alias("hit"))
-    return sessions.where("hit").select("user_id", F.unix_micros("s.start").alias("session_us"), "n_events")
+    sessions = events.groupBy("user_id", F.session_window("ts", f"{minutes} minutes").alias("s")).agg(F.count(F.lit(1)).alias("n_events"), F.max(is_wanted()).alias("hit"))
+    return sessions.where("hit").select("user_id", micros("s.start").alias("session_us"), "n_events")
 
 
 def sliding_counts(events: DataFrame, hours: int = 6) -> DataFrame:

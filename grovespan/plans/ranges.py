@@ -3,7 +3,9 @@
 The first satisfied element after another is the next one of its own range or, if there is none,
 the first of any later range.  A table of one row for each range that holds such elements carries
 the latter; it is joined back on (document, range).  A document thus spreads over as many tasks as
-it has ranges, and no element has to be copied for the cuts it crosses.
+it has ranges, and no element has to be copied for the cuts it crosses.  Each layer's marks are
+written once before they are joined with themselves, so the work grows with the layers and not
+with their product.
 """
 
 from __future__ import annotations
@@ -15,6 +17,7 @@ from pyspark.sql import functions as F
 
 from ..query.tree import CHILD, DESCENDANT, Step, Twig
 from .bits import FAR, bit, membership
+from .lineage import cut
 from .sweep import _settle, heights
 
 WIDTH = 1 << 20
@@ -48,6 +51,6 @@ def sweep_ranges(elements: DataFrame, twig: Twig, width: int = WIDTH) -> DataFra
         kids = [c for s in steps for c in twig.step_children(s)]
         for axis, hit in ((CHILD, _children_hit), (DESCENDANT, _next_start)):
             if some := [c for c in kids if c.axis == axis]:
-                df = hit(df, some)
+                df = hit(cut(df), some)
         df = _settle(df, steps).drop(*[bit(k, c) for c in kids for k in ("nx", "ch")])
     return df.drop("rng", *[bit("in", s) for s in twig.steps])

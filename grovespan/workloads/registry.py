@@ -231,35 +231,36 @@ def table1_sql() -> str:
 
 # --- encodings
 
-NODE_COLUMNS = ["doc_id", "start", "end", "level", "parent_start", "tag", "node_key"]
+#: A root's parent is given as -1, so that the column holds no null.
+NODE_COLUMNS = ["doc_id", "start", "`end`", "level", "coalesce(parent_start, -1) AS parent_start", "tag", "node_key"]
 
 
 def encoded(name: str, tags: tuple[str, ...] | None = None) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
         e = tree(spark, d, name)
-        return (e.where(F.col("tag").isin(*tags)) if tags else e).select(*NODE_COLUMNS)
+        return (e.where(F.col("tag").isin(*tags)) if tags else e).selectExpr(*NODE_COLUMNS)
 
     return run
 
 
 def encode_order_tree(spark: SparkSession, d: str) -> DataFrame:
-    return tree(spark, d, "order_tree").select(*NODE_COLUMNS, F.when(F.col("num_value").isNull(), F.col("value")).alias("text_value"), "num_value")
+    return tree(spark, d, "order_tree").selectExpr(*NODE_COLUMNS, "CASE WHEN num_value IS NULL THEN coalesce(value, '') ELSE '' END AS text_value", "coalesce(num_value, -1D) AS num_value")
 
 
 def _order_rows_sql() -> str:
-    rows = ["SELECT o_orderkey AS doc_id, CAST(0 AS BIGINT) AS start, 9 + 24 * n AS \"end\", CAST(1 AS INT) AS level, CAST(NULL AS BIGINT) AS parent_start, 'order' AS tag, CAST(o_orderkey AS VARCHAR) AS node_key, CAST(NULL AS VARCHAR) AS text_value, CAST(NULL AS DOUBLE) AS num_value FROM o"]
+    rows = ["SELECT o_orderkey AS doc_id, CAST(0 AS BIGINT) AS start, 9 + 24 * n AS \"end\", CAST(1 AS INT) AS level, CAST(-1 AS BIGINT) AS parent_start, 'order' AS tag, CAST(o_orderkey AS VARCHAR) AS node_key, CAST('' AS VARCHAR) AS text_value, CAST(-1 AS DOUBLE) AS num_value FROM o"]
     for k, (tag, expr, num) in enumerate((("status", "o_orderstatus", 0), ("priority", "o_orderpriority", 0), ("year", "o_year", 1), ("band", "o_band", 1))):
-        rows.append(f"SELECT o_orderkey, {1 + 2 * k}, {2 + 2 * k}, 2, 0, '{tag}', o_orderkey || '/{tag}', {'NULL' if num else expr}, {expr if num else 'NULL'} FROM o")
+        rows.append(f"SELECT o_orderkey, {1 + 2 * k}, {2 + 2 * k}, 2, 0, '{tag}', o_orderkey || '/{tag}', {"''" if num else expr}, {expr if num else -1} FROM o")
     base = "(9 + 24 * (line_rank - 1))"
     key = "l_orderkey || '-' || line_rank"
-    rows.append(f"SELECT l_orderkey, {base}, {base} + 23, 2, 0, 'line', {key}, NULL, NULL FROM line")
+    rows.append(f"SELECT l_orderkey, {base}, {base} + 23, 2, 0, 'line', {key}, '', -1 FROM line")
     for k, (tag, expr, num) in enumerate((("qty", "l_quantity", 1), ("flag", "l_returnflag", 0), ("lstatus", "l_linestatus", 0), ("disc", "l_discount", 1), ("v", "v", 1))):
-        rows.append(f"SELECT l_orderkey, {base} + {1 + 2 * k}, {base} + {2 + 2 * k}, 3, {base}, '{tag}', {key} || '/{tag}', {'NULL' if num else expr}, {expr if num else 'NULL'} FROM line")
-    rows.append(f"SELECT l_orderkey, {base} + 11, {base} + 18, 3, {base}, 'part', {key} || '/part', NULL, NULL FROM line")
+        rows.append(f"SELECT l_orderkey, {base} + {1 + 2 * k}, {base} + {2 + 2 * k}, 3, {base}, '{tag}', {key} || '/{tag}', {"''" if num else expr}, {expr if num else -1} FROM line")
+    rows.append(f"SELECT l_orderkey, {base} + 11, {base} + 18, 3, {base}, 'part', {key} || '/part', '', -1 FROM line")
     for k, (tag, expr, num) in enumerate((("brand", "p_brand", 0), ("ptype", "p_type", 0), ("size", "p_size", 1))):
-        rows.append(f"SELECT l_orderkey, {base} + {12 + 2 * k}, {base} + {13 + 2 * k}, 4, {base} + 11, '{tag}', {key} || '/{tag}', {'NULL' if num else expr}, {expr if num else 'NULL'} FROM line")
-    rows.append(f"SELECT l_orderkey, {base} + 19, {base} + 22, 3, {base}, 'supplier', {key} || '/supplier', NULL, NULL FROM line")
-    rows.append(f"SELECT l_orderkey, {base} + 20, {base} + 21, 4, {base} + 19, 'snation', {key} || '/snation', NULL, s_nationkey FROM line")
+        rows.append(f"SELECT l_orderkey, {base} + {12 + 2 * k}, {base} + {13 + 2 * k}, 4, {base} + 11, '{tag}', {key} || '/{tag}', {"''" if num else expr}, {expr if num else -1} FROM line")
+    rows.append(f"SELECT l_orderkey, {base} + 19, {base} + 22, 3, {base}, 'supplier', {key} || '/supplier', '', -1 FROM line")
+    rows.append(f"SELECT l_orderkey, {base} + 20, {base} + 21, 4, {base} + 19, 'snation', {key} || '/snation', '', s_nationkey FROM line")
     return f"{VIEWS}, o AS (SELECT ord.*, (SELECT count(*) FROM line WHERE l_orderkey = o_orderkey) AS n FROM ord)\n" + "\nUNION ALL\n".join(rows)
 
 
@@ -267,7 +268,7 @@ CUSTOMER_SQL = f"""{VIEWS},
 n AS (SELECT o_custkey, o_orderkey, 10 + 24 * (SELECT count(*) FROM line WHERE l_orderkey = o_orderkey) AS w FROM ord),
 o AS (SELECT *, 5 + coalesce(sum(w) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS s FROM n),
 c AS (SELECT c_custkey, 5 + coalesce((SELECT sum(w) FROM n WHERE o_custkey = c_custkey), 0) AS e FROM customer)
-SELECT c_custkey AS doc_id, CAST(0 AS BIGINT) AS start, CAST(e AS BIGINT) AS "end", CAST(1 AS INT) AS level, CAST(NULL AS BIGINT) AS parent_start, 'customer' AS tag, CAST(c_custkey AS VARCHAR) AS node_key FROM c
+SELECT c_custkey AS doc_id, CAST(0 AS BIGINT) AS start, CAST(e AS BIGINT) AS "end", CAST(1 AS INT) AS level, CAST(-1 AS BIGINT) AS parent_start, 'customer' AS tag, CAST(c_custkey AS VARCHAR) AS node_key FROM c
 UNION ALL SELECT o_custkey, CAST(s AS BIGINT), CAST(s + w - 1 AS BIGINT), 2, 0, 'order', CAST(o_orderkey AS VARCHAR) FROM o WHERE o_custkey IN (SELECT c_custkey FROM customer)
 UNION ALL SELECT o_custkey, CAST(s + 9 + 24 * (line_rank - 1) AS BIGINT), CAST(s + 32 + 24 * (line_rank - 1) AS BIGINT), 3, CAST(s AS BIGINT), 'line', l_orderkey || '-' || line_rank FROM line JOIN o ON l_orderkey = o_orderkey WHERE o_custkey IN (SELECT c_custkey FROM customer)
 """
@@ -276,7 +277,7 @@ CONV_SQL = """
 WITH t AS (SELECT conv_id, turn, len(string_split(coalesce(text, ''), chr(10))) AS n FROM conversations),
 w AS (SELECT *, 1 + coalesce(sum(6 + 2 * n) OVER (PARTITION BY conv_id ORDER BY turn ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS s FROM t),
 l AS (SELECT conv_id, turn, s, unnest(range(n)) AS k FROM w)
-SELECT conv_id AS doc_id, CAST(0 AS BIGINT) AS start, CAST(1 + sum(6 + 2 * n) AS BIGINT) AS "end", CAST(1 AS INT) AS level, CAST(NULL AS BIGINT) AS parent_start, 'conversation' AS tag, CAST(conv_id AS VARCHAR) AS node_key FROM t GROUP BY conv_id
+SELECT conv_id AS doc_id, CAST(0 AS BIGINT) AS start, CAST(1 + sum(6 + 2 * n) AS BIGINT) AS "end", CAST(1 AS INT) AS level, CAST(-1 AS BIGINT) AS parent_start, 'conversation' AS tag, CAST(conv_id AS VARCHAR) AS node_key FROM t GROUP BY conv_id
 UNION ALL SELECT conv_id, CAST(s AS BIGINT), CAST(s + 5 + 2 * n AS BIGINT), 2, 0, 'turn', conv_id || '-' || turn FROM w
 UNION ALL SELECT conv_id, CAST(s + 5 + 2 * k AS BIGINT), CAST(s + 6 + 2 * k AS BIGINT), 3, CAST(s AS BIGINT), 'line', conv_id || '-' || turn || '-' || k FROM l
 """
@@ -287,14 +288,14 @@ WITH d AS (
     5 + CASE WHEN quality IS NULL THEN 0 ELSE 2 END + CASE WHEN toxic IS NULL THEN 0 ELSE 2 END AS s
   FROM documents LEFT JOIN labels ON documents.doc_id = labels.doc_id
 ), l AS (SELECT doc_id, s, unnest(range(n)) AS k FROM d)
-SELECT doc_id, CAST(0 AS BIGINT) AS start, CAST(s + 2 * n AS BIGINT) AS "end", CAST(1 AS INT) AS level, CAST(NULL AS BIGINT) AS parent_start, 'document' AS tag, CAST(doc_id AS VARCHAR) AS node_key FROM d
+SELECT doc_id, CAST(0 AS BIGINT) AS start, CAST(s + 2 * n AS BIGINT) AS "end", CAST(1 AS INT) AS level, CAST(-1 AS BIGINT) AS parent_start, 'document' AS tag, CAST(doc_id AS VARCHAR) AS node_key FROM d
 UNION ALL SELECT doc_id, CAST(s + 2 * k AS BIGINT), CAST(s + 2 * k + 1 AS BIGINT), 2, 0, 'line', doc_id || '-' || k FROM l
 """
 
 VISITS = "SELECT *, user_id * 100000 + date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS visit_id FROM events"
 VISITS_SQL = f"""
 WITH e AS (SELECT *, row_number() OVER (PARTITION BY visit_id ORDER BY ts, event_id) - 1 AS r FROM ({VISITS}))
-SELECT visit_id AS doc_id, CAST(0 AS BIGINT) AS start, 1 + 8 * count(*) AS "end", CAST(1 AS INT) AS level, CAST(NULL AS BIGINT) AS parent_start, 'visit' AS tag, CAST(visit_id AS VARCHAR) AS node_key FROM e GROUP BY visit_id
+SELECT visit_id AS doc_id, CAST(0 AS BIGINT) AS start, 1 + 8 * count(*) AS "end", CAST(1 AS INT) AS level, CAST(-1 AS BIGINT) AS parent_start, 'visit' AS tag, CAST(visit_id AS VARCHAR) AS node_key FROM e GROUP BY visit_id
 UNION ALL SELECT visit_id, 1 + 8 * r, 8 + 8 * r, 2, 0, 'event', CAST(event_id AS VARCHAR) FROM e
 """
 
@@ -302,7 +303,7 @@ UNION ALL SELECT visit_id, 1 + 8 * r, 8 + 8 * r, 2, 0, 'event', CAST(event_id AS
 def doc_lines(spark: SparkSession, d: str) -> DataFrame:
     from ..sources.trees import doc_tree
 
-    return doc_tree(spark, d, words=False).where(F.col("tag").isin("document", "line")).select(*NODE_COLUMNS)
+    return doc_tree(spark, d, words=False).where(F.col("tag").isin("document", "line")).selectExpr(*NODE_COLUMNS)
 
 
 def problems(spark: SparkSession, d: str) -> DataFrame:
