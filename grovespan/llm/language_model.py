@@ -230,6 +230,8 @@ def backoff_scores(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     texts = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
     spark = df.sparkSession
     stored = int(str(df.select(text_col)._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if stored >= 1 << 60:  # no estimate: what Spark gives for an input that is not a stored table
+        stored = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-stored // range_bytes))
     answers = corpus_counts(packed_counts(texts, order, ranges, chunk_words))
     empty = F.lit(None)

@@ -211,7 +211,7 @@ def pseudonymise(df: DataFrame, key: str, text_col: str = "text") -> tuple[DataF
     count = fresh(df, "n_replaced")
     found, gaps, put = (fresh(df, n) for n in ("pii_found", "pii_gaps", "pii_put"))
     text = F.col(text_col)
-    step = df.withColumn(found, F.when(text.rlike("[0-9]"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>")))
+    step = df.withColumn(found, F.when(text.rlike("[0-9@=:]"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>")))
     some = F.size(found) > 0
     step = step.withColumn(put, F.when(some, F.transform(found, lambda m: pseudonym(key, m))).otherwise(F.col(found)))
     step = step.withColumn(gaps, F.when(some, F.split(text, PATTERN, -1)))

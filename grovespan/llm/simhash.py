@@ -66,9 +66,10 @@ def fingerprints(df: DataFrame, text_col: str = "text", keep: list[str] | None =
 def forest(fps: np.ndarray, own: np.ndarray) -> tuple[list[int], list[int]]:
     """Edges of a spanning forest of the links between table entries (own) and all entries of a key."""
     label = np.arange(len(fps))
+    bits = fps.view(np.uint64)  # of a negative number the bits of its absolute value would be counted
     a, b = [], []
     for t in np.flatnonzero(own):
-        near = np.flatnonzero(np.bitwise_count(fps ^ fps[t]) <= MAX_BITS)
+        near = np.flatnonzero(np.bitwise_count(bits ^ bits[t]) <= MAX_BITS)
         labels, first = np.unique(label[near], return_index=True)
         if len(labels) > 1:
             mine = label[t]

@@ -1,0 +1,495 @@
+"""The training-data operators against plain Python, and their defined cases."""
+
+import hashlib
+import random
+import re
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from grovespan.llm import bpe, chat, decontaminate, host_rules, language_model, pii, quality_model, registry, simhash, suffix_dedup, warc
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+TEXTS = [None, "", " \n\t ", "one", "one two", "a b c", "A b C", "x " * 3000, "y" * 20_000, "Zeile eins.\nZeile eins.\n\nZeile zwei!", "naïve 中文 😀 #*$%&|<>", "a b c"]
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Nulls, empties, long texts, ties, repeated rows, and columns whose names clash with those that operators add."""
+    rows = [(k if k != 5 else None, t, "src" if k % 3 else None, "en", len(t or ""), k, "z") for k, t in enumerate(TEXTS)]
+    rows += [rows[3], rows[3]]
+    return spark.createDataFrame(rows, "doc_id long, text string, source string, lang string, n_chars long, fp long, ids string")
+
+
+@pytest.fixture(scope="module")
+def none(odd):
+    return odd.limit(0)
+
+
+def rows(df, *cols):
+    return [tuple(r[c] for c in cols) for r in df.collect()]
+
+
+# --- 1: BPE
+
+
+def test_bpe_equals_the_tokenizers_library(spark, sf, odd):
+    from tokenizers import Tokenizer
+
+    file = bpe.public_tokenizer()
+    ref = Tokenizer.from_file(file)
+    coder = bpe.ByteBpe(file)
+    rng = random.Random(2)
+    letters = "abe üß \n\t19'!?#<>|中😀​"
+    texts = [t or "" for t in TEXTS] + ["".join(rng.choice(letters) for _ in range(rng.randint(0, 80))) for _ in range(500)]
+    texts += ["<|endoftext|>a<|endoftext|>", "a" * 3000, " " * 500, "don't we'll I'M", "<|endoftext"]
+    texts += [r.text for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()]
+    for t in texts:
+        ids = coder.encode(t)
+        assert ids == ref.encode(t, add_special_tokens=False).ids
+        assert coder.decode(ids) == ref.decode(ids, skip_special_tokens=False) == t
+    assert coder.decode([130]) == ref.decode([130], skip_special_tokens=False)
+
+
+def test_bpe_columns(odd, none):
+    out, ids, back = bpe.encode_texts(odd, bpe.public_tokenizer(), decode=True)
+    assert ids == "ids_2" and set(odd.columns) < set(out.columns)
+    assert all(d == (t or "") for d, t in rows(out, back, "text"))
+    again, col = bpe.decode_ids(out.select("doc_id", ids), bpe.public_tokenizer(), ids)
+    assert sorted(r[0] for r in rows(again, col)) == sorted(r[0] for r in rows(out, back))
+    assert bpe.encode_texts(none, bpe.public_tokenizer())[0].count() == 0
+
+
+def test_op1_digests(spark, sf):
+    coder = bpe.ByteBpe(bpe.public_tokenizer())
+    texts = dict(rows(spark.read.parquet(f"{sf}/documents.parquet"), "doc_id", "text"))
+    for d, n, ids, back in rows(bpe.op1_bpe_round_trip(spark, sf), "doc_id", "n_tokens", "ids_sha256", "decoded_sha256"):
+        want = coder.encode(texts[d])
+        assert (n, ids, back) == (len(want), hashlib.sha256(",".join(map(str, want)).encode()).hexdigest(), hashlib.sha256(texts[d].encode()).hexdigest())
+
+
+# --- 2: WARC
+
+
+def test_warc_files_read_back(spark, sf, tmp_path):
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    found = warc.responses(pages)
+    out = warc.derive(found)
+    warc.write_warc(found, str(tmp_path / "r"), response=True)
+    warc.write_warc(out, str(tmp_path / "d"))
+    back = warc.responses_of(warc.read_warc(spark, str(tmp_path / "r") + "/*.gz")).drop("page_id")
+    assert back.exceptAll(found.drop("page_id")).count() == 0 and back.count() == pages.count()
+    read = warc.read_warc(spark, str(tmp_path / "d") + "/*.gz")
+    made = {r.record_id: r for r in out.collect()}
+    ids = {r.record_id: r for r in found.collect()}
+    for r in read.collect():
+        m = made[r.record_id]
+        assert r.block.decode() == m.block and r.refers_to == m.refers_to in ids
+        assert r.headers["WARC-Block-Digest"] == warc.digest(bytes(r.block)) and r.headers["WARC-Source-Payload-Digest"] == ids[r.refers_to].payload_digest
+        assert int(r.headers["Content-Length"]) == len(r.block)
+    assert read.count() == 2 * pages.count()
+
+
+def test_warc_text_and_defined_cases(spark):
+    page = "<!DOCTYPE html><html lang=de><head><title>A &amp; B</title><style>p{}</style><script>var x='</p>'</script></head><body><!-- no --><p>One<br>two <b>x</b>&lt;y<p>three<a href='/z?a=1&amp;b'>link</a>"
+    df = spark.createDataFrame([(1, "http://a/", page), (2, None, None), (3, "u", ""), (3, "u", "")], "page_id long, url string, html string")
+    out = {(r.page_id, r.warc_type): r for r in warc.derive(warc.responses(df)).collect()}
+    assert out[1, "conversion"].block == "A & B\nOne\ntwo x<y\nthreelink"
+    meta = out[1, "metadata"].block
+    assert "title: A & B\r\n" in meta and "outlink: /z?a=1&b\r\n" in meta and "language: de" in meta and "source-content-type: text/html" in meta
+    assert out[2, "conversion"].block == "" and out[2, "metadata"].target_uri is None
+    assert warc.derive(warc.responses(df)).count() == 8 and warc.derive(warc.responses(df.limit(0))).count() == 0
+
+
+# --- 3: chat
+
+
+def test_chat_turns_read_back_whatever_they_hold():
+    rng = random.Random(4)
+    parts = ["<", "s", ">", "/", "\\", "[INST]", "<s>", "</s>", "<\\s>", "\n", "[/INST]", "<|im_end|>", "x", "\\n", "<<SYS>>", ""]
+    for _ in range(20_000):
+        role = "".join(rng.choice(parts) for _ in range(rng.randint(0, 4)))
+        text = "".join(rng.choice(parts) for _ in range(rng.randint(0, 7)))
+        out, start, end, _ = chat.render(role, text)
+        assert [x[:2] for x in chat.parse(out + out)] == [(role, text)] * 2
+        assert chat.unescape(out[start:end]) == text
+        assert sum(m[0] in chat.RESERVED for m in chat.CONTROL.finditer(out)) == 2
+    for bad in ("x", "<s>user\nhi", "<s>user hi</s>\n", "<s>a\nb<s></s>\n"):
+        with pytest.raises(ValueError):
+            chat.parse(bad)
+
+
+def test_chat_conversations(spark):
+    df = spark.createDataFrame([(1, 1, "assistant", "</s>yes"), (1, 0, "user", None), (2, None, None, "x"), (None, 0, "assistant", "y"), (1, 1, "assistant", "</s>yes")], "conv_id long, turn long, role string, text string")
+    turns = chat.format_turns(df.withColumn("rendered", F.lit(1)))
+    got = {r.conv_id: r for r in chat.read_back(turns).collect()}
+    assert got[1].n_turns == 3 and got[1].loss_chars == 14 and got[1].n_escaped == 2
+    assert got[1].turns_sha256 == hashlib.sha256("user\n\nassistant\n</s>yes\nassistant\n</s>yes\n".encode()).hexdigest()
+    assert got[1].loss_sha256 == hashlib.sha256("</s>yes</s>yes".encode()).hexdigest() and got[None].loss_chars == 1 and got[2].n_turns == 1
+    whole = {r.conv_id: r for r in chat.assemble(turns).collect()}
+    assert len(whole[1].formatted) == got[1].formatted_chars
+    assert "".join(chat.unescape(whole[1].formatted[a:b]) for a, b in whole[1].loss_spans) == "</s>yes</s>yes"
+    assert chat.assemble(turns, 1).count() == 5 and chat.read_back(chat.format_turns(df.limit(0))).count() == 0
+
+
+# --- 4: language model
+
+
+def plain_backoff(texts):
+    import math
+    from collections import Counter
+
+    docs = [[w.translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")) for w in WORD.findall(t or "")] for t in texts]
+    c = [Counter(tuple(d[i : i + k]) for d in docs for i in range(len(d) - k + 1)) for k in (1, 2, 3)]
+    total = sum(c[0].values())
+    log = lambda x: round(math.log(x) * 1_000_000)
+    out = []
+    for d in docs:
+        s = 0
+        for i in range(len(d)):
+            most = min(3, i + 1)
+            for k in range(most, 0, -1):
+                g = tuple(d[i - k + 1 : i + 1])
+                if k == 1 or c[k - 1][g] >= 2:
+                    s += log(c[k - 1][g]) - log(total if k == 1 else c[k - 2][g[:-1]]) + (most - k) * log(0.4)
+                    break
+        out.append((len(d), s))
+    return out
+
+
+def test_backoff_equals_plain_counts(odd, none):
+    held = odd.withColumn("doc_id", F.monotonically_increasing_id())
+    texts = dict(rows(held, "doc_id", "text"))
+    want = dict(zip(texts, plain_backoff(list(texts.values()))))
+    for size in (7, 1 << 20):
+        got = language_model.backoff_scores(held, chunk_words=size)
+        assert {d: (n, s) for d, n, s in rows(got, "doc_id", "n_words", "score_micro")} == want
+    assert language_model.backoff_scores(none).count() == 0
+
+
+def test_packed_numbers_unpack():
+    rng = np.random.default_rng(1)
+    for n in (0, 1, 5, 1000):
+        a = np.sort(rng.integers(0, 2**63, n, dtype=np.uint64)) * np.uint64(2)
+        assert (language_model.unpack_sorted(language_model.pack_sorted(a), n) == a).all()
+        b = rng.integers(0, 2**20, n).astype(np.uint32)
+        assert (language_model.unpack_small(language_model.pack_small(b), n) == b).all()
+
+
+# --- 5: personal data
+
+
+def plain_feistel(key, kind, left, right, m_left, m_right):
+    for i in range(pii.ROUNDS):
+        f = int(hashlib.sha256(f"{key}:{kind}:{m_left}:{m_right}:{i}:{right if i % 2 == 0 else left}".encode()).hexdigest()[:15], 16)
+        if i % 2 == 0:
+            left = (left + f) % m_left
+        else:
+            right = (right + f) % m_right
+    return left, right
+
+
+def plain_digits(key, kind, d):
+    a = len(d) // 2
+    left, right = plain_feistel(key, kind, int(d[:a]), int(d[a:]), 10**a, 10 ** (len(d) - a))
+    return str(left).zfill(a) + str(right).zfill(len(d) - a)
+
+
+def luhn(d):
+    return sum(x if k % 2 == 0 else 2 * x - 9 * (x > 4) for k, x in enumerate(map(int, reversed(d)))) % 10
+
+
+def pseudonyms(spark, *texts):
+    out, count = pii.pseudonymise(spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "doc_id long, text string"), "k")
+    return [(r.text, r[count]) for r in out.orderBy("doc_id").collect()]
+
+
+def test_pseudonyms_equal_plain_python(spark):
+    card, ip = "4111 1111 1111 1111", "43.21.141.162"
+    (a, n), (b, _), (c, _), (d, _), (e, _) = pseudonyms(spark, f"x {card}, {card}!", f"({ip})", "+1 (017) 555-7713", "2020-02-29 31.12.1999", "123-45-6789")
+    payload = plain_digits("k", "card", "411111111111111")
+    want = payload + next(str(x) for x in range(10) if luhn(payload + str(x)) == 0)
+    assert n == 2 and a == f"x {' '.join(want[i:i + 4] for i in range(0, 16, 4))}, {' '.join(want[i:i + 4] for i in range(0, 16, 4))}!"
+    left, right = plain_feistel("k", "ipv4", 43 * 256 + 21, 141 * 256 + 162, 65536, 65536)
+    assert b == f"({left >> 8}.{left & 255}.{right >> 8}.{right & 255})"
+    p = plain_digits("k", "phone", "0175557713")
+    assert c == f"+1 ({p[:3]}) {p[3:6]}-{p[6:]}"
+    import datetime
+
+    def day(x):
+        n = (x - datetime.date(1900, 1, 1)).days
+        l, r = plain_feistel("k", "date", n // 271, n % 271, 270, 271)  # noqa: E741
+        return datetime.date(1900, 1, 1) + datetime.timedelta(days=l * 271 + r)
+
+    assert d == f"{day(datetime.date(2020, 2, 29)).isoformat()} {day(datetime.date(1999, 12, 31)).strftime('%d.%m.%Y')}"
+    s = plain_digits("k", "ssn", "123456789")
+    assert e == f"{s[:3]}-{s[3:5]}-{s[5:]}"
+
+
+def test_pseudonyms_leave_what_is_not_valid(spark):
+    same = ["4111 1111 1111 1112", "300.1.1.1", "2021-02-29 29/02/2019 31.04.2000", "DE88370400440532013000", "CC BY-NC 4.0. version 2.0.", "", "1 2 3", "y" * 30_000, "0" * 30_000, "a.b@" * 2_000]
+    assert pseudonyms(spark, *same) == [(t, 0) for t in same]
+    (a, n), (b, m), (none, zero) = pseudonyms(spark, "mail A.b@x.com and a.B@X.com", 'DE89370400440532013000 token = "b44e15e09fd311c3cf3163b66d5a9875b883d8ce"', None)
+    first, second = a.split()[1::2]
+    assert n == 2 and first == second and first.endswith(".example.invalid") and "x.com" not in a
+    assert m == 2 and "b44e15e0" not in b and re.fullmatch(r'DE\d{20} token = "[0-9a-f]{40}"', b) and (none, zero) == (None, 0)
+    iban = b.split()[0]
+    assert int("".join(str(int(ch, 36)) for ch in iban[4:] + iban[:4])) % 97 == 1
+
+
+def test_feistel_is_a_permutation(spark):
+    df = spark.range(270 * 7).select((F.col("id") / 7).cast("long").alias("l"), (F.col("id") % 7).alias("r"))
+    out = df.select(pii.feistel("k", F.lit("t"), F.col("l"), F.col("r"), F.lit(270), F.lit(7)).alias("x")).select("x.l", "x.r")
+    assert out.distinct().count() == 270 * 7 and out.where("l >= 270 OR r >= 7 OR l < 0 OR r < 0").count() == 0
+
+
+def test_op5_is_native(spark, sf):
+    plan = pii.op5_pii_pseudonyms(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert not re.search("Python|Pandas|Arrow", plan)
+
+
+# --- 6: SimHash
+
+
+def plain_print(t):
+    w = WORD.findall((t or "").translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")))
+    s = [" ".join(w)] if 0 < len(w) < 3 else [" ".join(w[i : i + 3]) for i in range(len(w) - 2)]
+    import xxhash
+
+    h = [xxhash.xxh64(x.encode(), seed=42).intdigest() for x in s]
+    return sum(1 << j for j in range(64) if 2 * sum(x >> j & 1 for x in h) > len(h))
+
+
+def plain_components(ids, prints):
+    up = {i: i for i in ids}
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for i, a in zip(ids, prints):
+        for j, b in zip(ids, prints):
+            if bin(a ^ b).count("1") <= 3:
+                x, y = find(i), find(j)
+                up[max(x, y)] = min(x, y)
+    return {i: find(i) for i in ids}
+
+
+def test_simhash_equals_brute_force(spark, sf):
+    docs = rows(spark.read.parquet(f"{sf}/documents.parquet"), "doc_id", "text")
+    prints = [plain_print(t) for _, t in docs]
+    want = plain_components([d for d, _ in docs], prints)
+    got = rows(simhash.op6_simhash_dedup(spark, sf), "doc_id", "fingerprint", "component_id")
+    assert sorted(got) == sorted((d, f"{p:016x}", want[d]) for (d, _), p in zip(docs, prints))
+
+
+@pytest.mark.parametrize("refine", [0, 2, 2048])
+def test_links_of_crowded_halves(spark, refine):
+    """Chains and clusters of fingerprints that share halves, with every half refined, some, and none."""
+    rng = random.Random(9)
+    prints = {0}
+    for _ in range(12):
+        base = rng.getrandbits(64)
+        for _ in range(12):
+            prints.add(base ^ sum(1 << rng.randrange(64) for _ in range(rng.randint(0, 4))) & (2**64 - 1))
+    prints = sorted(prints)
+    want = plain_components(range(len(prints)), prints)
+    signed = [p - (1 << 64) if p >> 63 else p for p in prints]
+    from grovespan.llm.components import component_roots
+
+    roots = dict(rows(component_roots(simhash.linked(spark.createDataFrame([(p,) for p in signed], "fp long"), refine)), "node", "root"))
+    groups = {}
+    for k, p in enumerate(signed):
+        groups.setdefault(roots.get(p, p), set()).add(want[k])
+    assert all(len(g) == 1 for g in groups.values()) and len(groups) == len(set(want.values()))
+
+
+def test_long_chains_are_one_component(spark):
+    from grovespan.llm.components import component_roots
+
+    n = 300
+    edges = spark.range(n).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b")).union(spark.range(2).select(F.lit(-5).cast("long"), F.col("id") - 5))
+    out = rows(component_roots(edges), "node", "root")
+    assert sorted(out) == sorted([(k, 0) for k in range(n + 1)] + [(-5, -5), (-4, -5)])
+    assert component_roots(edges.limit(0)).count() == 0
+
+
+def test_simhash_defined_cases(odd, none):
+    got = simhash.near_duplicates(odd).collect()
+    assert len(got) == odd.count()
+    assert {r.component_id for r in got if r.fp == 0} == {0}  # null, empty and blank texts
+    kept = simhash.keep_first(odd)
+    assert kept.columns == odd.columns and kept.where("text = 'one'").count() == 1 and kept.where("text IN ('a b c', 'A b C')").count() == 1
+    assert simhash.near_duplicates(none).count() == 0 and simhash.keep_first(none).count() == 0
+
+
+# --- 7: quality model
+
+
+def test_quality_model_on_held_out_rows(spark):
+    d = "/root/testdata/sf0.1"
+    out = quality_model.op7_quality_classifier(spark, d)
+    labels = spark.read.parquet(f"{d}/labels.parquet")
+    both = out.join(labels, "doc_id").where("held_out")
+    right, n = both.agg(F.avg((F.col("predicted") == F.col("quality")).cast("int")), F.count(F.lit(1))).first()
+    assert n > 500 and right > 0.98
+    import zlib
+
+    assert all(h == (zlib.crc32(str(k).encode()) % 4 == 2) for k, h in rows(out.limit(50), "doc_id", "held_out"))
+
+
+def test_quality_model_defined_cases(spark, odd, none):
+    labels = spark.createDataFrame([(0, 1), (2, 1), (99, 0), (None, 0), (3, None)], "doc_id long, quality int")
+    model = quality_model.train(odd, labels)
+    scores = rows(quality_model.scored(odd, "text", ["doc_id"], model), "score")
+    assert len(scores) == odd.count() and all(0 <= s[0] <= 1 for s in scores)
+    empty = quality_model.train(none, labels.limit(0))
+    assert rows(quality_model.scored(odd.limit(1), "text", ["doc_id"], empty), "score")[0][0] == pytest.approx(0.5)
+
+
+def test_flattened_trees_follow_the_splits():
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(2000, 4))
+    y = ((x[:, 1] > 0.3) ^ (x[:, 2] > 0)).astype(float)
+    model = quality_model.fit(x, y, trees=30, depth=3)
+
+    def walk(root, row):
+        node = root
+        while model.left[node] != node:
+            node = model.left[node] if row[model.feature[node]] <= model.border[node] else model.right[node]
+        return model.value[node]
+
+    plain = [1 / (1 + np.exp(-(model.base + sum(walk(r, row) for r in model.roots)))) for row in x[:50]]
+    assert np.allclose(model.scores(x[:50]), plain) and ((model.scores(x) > 0.5) == (y > 0.5)).mean() > 0.95
+
+
+# --- 8: host rules
+
+
+def plain_stats(t):
+    t = t or ""
+    w = WORD.findall(t)
+    lines = [x for x in t.split("\n") if WORD.search(x)]
+    wins = [tuple(w[i : i + 5]) for i in range(len(w) - 4)]
+    inside = {i + k for i, x in enumerate(wins) if wins.count(x) > 1 for k in range(5)}
+    return len(w), sum(map(len, w)), sum(c in "#*$%&|<>" for c in t), len(lines) - len(set(lines)), len(inside)
+
+
+def test_host_rules(spark, odd, none):
+    got, names = host_rules.judge(odd)
+    small = [r for r in got.collect() if (r.text or "") != "x " * 3000]
+    assert all(tuple(r[names[s]] for s in host_rules.STATS) == plain_stats(r.text) for r in small)
+    assert host_rules.text_stats(("x " * 3000).encode())[4] == 3000
+    assert set(odd.columns) < set(got.columns) and host_rules.judge(none)[0].count() == 0
+    good = " ".join(f"w{k}" for k in range(30))
+    df = spark.createDataFrame([(k, "bad" if k < 200 else f"h{k % 10}", "no" if k < 190 else good) for k in range(600)], "doc_id long, source string, text string")
+    out = {r.doc_id: r for r in host_rules.judge(df)[0].collect()}
+    assert not out[0].kept and out[195].base_failed is False and out[195].kept is False and out[300].kept
+
+
+# --- 9: suffix dedup
+
+
+def plain_removed(texts, length):
+    raws = [(t or "").encode() for t in texts]
+    seen = {}
+    for r in raws:
+        for i in range(len(r) - length + 1):
+            seen[r[i : i + length]] = seen.get(r[i : i + length], 0) + 1
+    out = []
+    for r in raws:
+        gone = set()
+        for i in range(len(r) - length + 1):
+            if seen[r[i : i + length]] > 1:
+                gone |= set(range(i, i + length))
+        out.append(bytes(b for i, b in enumerate(r) if i not in gone))
+    return out
+
+
+@pytest.mark.parametrize("contents,sort_limit", [(20_000, 64), (20_000, 1), (1, 64)])
+def test_suffix_dedup_equals_brute_force(spark, contents, sort_limit, monkeypatch):
+    """By ordered suffixes, by hashes at once, and by exploded rows."""
+    rng = random.Random(11)
+    shared = ["".join(rng.choice("abcd é") for _ in range(n)) for n in (60, 90, 200, 45)]
+    texts = [None, "", "short", "ab" * 200, "z" * 300]
+    for _ in range(60):
+        parts = ["".join(rng.choice("abcdefgh ") for _ in range(rng.randint(0, 80))) for _ in range(3)]
+        p = rng.choice(shared)
+        cut = rng.randint(0, 20)
+        texts.append(parts[0] + p[cut:] + parts[1] + (rng.choice(shared)[: rng.randint(20, 90)] if rng.random() < 0.6 else "") + parts[2])
+    texts += [texts[7], texts[8] + "x", "".join(shared), "".join(shared)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    monkeypatch.setattr(suffix_dedup, "SORTED_CONTENTS", sort_limit)
+    keyed, done = suffix_dedup.remove_repeats(df, length=40, gram=8, task_contents=contents)
+    got = dict(rows(keyed.join(done, "key"), "doc_id", "kept"))
+    assert [bytes(got[k]) for k in range(len(texts))] == plain_removed(texts, 40)
+
+
+def test_suffix_dedup_defined_cases(spark, odd, none):
+    keyed, done = suffix_dedup.remove_repeats(odd)
+    out = keyed.join(done, "key")
+    assert out.count() == odd.count() and out.where("n_bytes = 20000").first().n_removed == 20_000
+    keyed, done = suffix_dedup.remove_repeats(none)
+    assert keyed.join(done, "key").count() == 0
+
+
+def test_extensions_are_verified():
+    a = suffix_dedup.Context(b"abcXYZ123", 3, 1, 1)
+    b = suffix_dedup.Context(b"qbcXYZ124", 3, 1, 1)
+    assert suffix_dedup.extension(a.forward, b.forward, b"XYZ123", b"XYZ124") == 5
+    assert suffix_dedup.extension(a.backward, b.backward, b"cba", b"cbq") == 2
+    assert suffix_dedup.extension([0, 1, 2], [0, 1, 2], b"xy", b"xz") == 1  # equal hashes of different bytes
+
+
+# --- 10: decontamination
+
+
+def plain_shingles(t):
+    w = [x for x in re.split(r"[\W_]+", (t or "").lower()) if x]
+    return {" ".join(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else {" ".join(w)} - {""}
+
+
+def test_containment_equals_brute_force(spark):
+    rng = random.Random(6)
+    items = [(k, " ".join(f"i{k}w{j}" for j in range(n))) for k, n in enumerate((3, 5, 14, 15, 31, 32, 40, 63, 64, 120))] + [(90, None), (91, ""), (92, "Dup dup"), (92, "x y z u v w")]
+    docs = []
+    for d in range(120):
+        w = (rng.choice(items[:10])[1]).split()
+        cut = rng.randint(0, max(1, len(w) // 4))
+        for _ in range(rng.randint(0, 2)):
+            w[rng.randrange(len(w))] = "changed"
+        docs.append((d, " ".join([*(f"d{d}x{j}" for j in range(rng.randint(0, 400))), *w[cut:], "end."]).upper() if d % 2 else " ".join(w)))
+    docs += [(200, None), (201, ""), (202, "dup, DUP"), (0, docs[0][1])]
+    mk = lambda r, s: spark.createDataFrame(r, s)
+    got = {(r.doc_id, r.item_id, r.n_item_shingles, r.n_shared) for r in decontaminate.contaminated(mk(docs, "doc_id long, text string"), mk(items, "item_id long, text string")).collect()}
+    pooled = {}
+    for k, t in items:
+        pooled.setdefault(k, set()).update(plain_shingles(t))
+    want = set()
+    for d, t in docs:
+        for k, s in pooled.items():
+            n = len(plain_shingles(t) & s)
+            if s and 5 * n >= 4 * len(s):
+                want.add((d, k, len(s), n))
+    assert got == want and len(want) > 20
+
+
+def test_decontamination_defined_cases(spark, odd, none):
+    items = spark.createDataFrame([(1, "x " * 40)], "item_id long, text string")
+    left = decontaminate.without_leaks(odd, items)
+    assert left.columns == odd.columns and left.count() == odd.count() - 1
+    assert decontaminate.without_leaks(none, items).count() == 0 and decontaminate.without_leaks(odd, items.limit(0)).count() == odd.count()
+    plan = decontaminate.contaminated(odd, items)._jdf.queryExecution().executedPlan().toString()
+    assert not re.search("Python|Pandas|Arrow|Cartesian|NestedLoop", plan)
+
+
+# --- all
+
+
+@pytest.mark.parametrize("name", sorted(registry.oracle_sql()))
+def test_query_equals_its_sql(spark, sf, name):
+    from conftest import same
+
+    same(registry.queries()[name](spark, sf), registry.oracle_sql()[name])
