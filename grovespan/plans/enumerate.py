@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..query.tree import CHILD, Step, Twig
 from .bits import bit
+from .lineage import cut
 from .sweep import reach
 
 
@@ -78,8 +79,13 @@ def validate_paths(found: DataFrame, reports: DataFrame, step: Step) -> DataFram
 
 def twigs(marked: DataFrame, twig: Twig, how: str = "auto", keys: bool = True) -> DataFrame:
     """All output twigs: doc_id and for each output step its start and (with `keys`) its business key."""
-    order = [twig.root]
     root = twig.root
+    steps = twig.output_steps()
+    if len(steps) > 1:
+        # Each output step takes its elements from the marks; they are settled and written once, not once for each step.
+        some = reduce(lambda a, b: a | b, (F.col(bit("sat", s)) for s in steps))
+        cols = [c for c in ("doc_id", "start", "end", "level", "parent_start", "node_key", "anc") if c in marked.columns]
+        marked = cut(marked.where(some).select(*cols, *[bit("sat", s) for s in steps]))
     out = marked.where(bit("sat", root)).select("doc_id", F.col("start").alias(f"{root.name}_start"), F.col("end").alias(f"{root.name}_end"), F.col("node_key").alias(f"{root.name}_key"))
     todo = [root]
     while todo:
@@ -88,9 +94,8 @@ def twigs(marked: DataFrame, twig: Twig, how: str = "auto", keys: bool = True) -
             side = _child_side(marked, s)
             out = join_child(out, side, f"{up.name}_start") if s.axis == CHILD else join_descendant(out, side, how, p_start=f"{up.name}_start", p_end=f"{up.name}_end")
             out = _named(out, s)
-            order.append(s)
             todo.append(s)
-    names = [s.name for s in twig.output_steps()]
+    names = [s.name for s in steps]
     return out.select("doc_id", *[f"{n}_start" for n in names], *[f"{n}_key" for n in names if keys])
 
 

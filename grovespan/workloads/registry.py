@@ -70,7 +70,7 @@ def counted(frames: list[DataFrame], label: str = "query_no") -> DataFrame:
 def cell_query(n_or: int, cell: str) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
         e = tree(spark, d, "customer_tree")
-        return counted([twigs(sweep(e, q), q, "range", keys=False) for q in queries_of(n_or, cell)])
+        return counted([twigs(sweep(e, q), q, keys=False) for q in queries_of(n_or, cell)])
 
     return run
 
@@ -213,7 +213,7 @@ def table1(spark: SparkSession, d: str) -> DataFrame:
     out = None
     for n_or in (1, 2, 3):
         for cell in SELECTIVITIES:
-            row = counted([twigs(sweep(e, q), q, "range", keys=False) for q in queries_of(n_or, cell, 2)]).agg(F.avg("n").alias("avg_twigs")).select(F.lit(f"QS{n_or}").alias("query_set"), F.lit(cell).alias("selectivity"), "avg_twigs")
+            row = counted([twigs(sweep(e, q), q, keys=False) for q in queries_of(n_or, cell, 2)]).agg(F.avg("n").alias("avg_twigs")).select(F.lit(f"QS{n_or}").alias("query_set"), F.lit(cell).alias("selectivity"), "avg_twigs")
             out = row if out is None else out.unionByName(row)
     return out
 
@@ -422,7 +422,7 @@ def queries() -> dict[str, Query]:
         "strategy_ranges": lambda s, d: twigs(sweep_ranges(tree(s, d, "customer_tree"), parse_twig(NESTED), 64), parse_twig(NESTED), "bucket").select("customer_key", "order_key", "qty_key", "line_key"),
         "value_mode_node": lambda s, d: match(tree(s, d, "order_tree", "node"), MIXED_LINES, output="last", value_mode="node").select("node_key").distinct(),
         "child_axis_or": last_keys("order_tree", "//order/line[part/size<=5 or supplier/snation<=3]"),
-        "nested_or_blocks": lambda s, d: match(tree(s, d, "customer_tree"), NESTED, how="range").select("customer_key", "order_key", "qty_key", "line_key"),
+        "nested_or_blocks": lambda s, d: match(tree(s, d, "customer_tree"), NESTED, how="path").select("customer_key", "order_key", "qty_key", "line_key"),
         "or_only_no_lines": lambda s, d: match(tree(s, d, "order_tree"), ANY_LINES, output="exists").join(tree(s, d, "order_tree").where("tag = 'line'").select("doc_id"), "doc_id", "left_anti").select(F.col("doc_id").alias("o_orderkey")),
         "root_anchor": last_keys("order_tree", "/order/line[qty>=50]"),
         "wildcard_step": lambda s, d: match(tree(s, d, "order_tree"), "//order//*[size<=3]", output="last").select("node_key"),
