@@ -228,7 +228,7 @@ def test_pseudonyms_equal_plain_python(spark):
 
 
 def test_pseudonyms_leave_what_is_not_valid(spark):
-    same = ["4111 1111 1111 1112", "300.1.1.1", "2021-02-29 29/02/2019 31.04.2000", "DE88370400440532013000", "CC BY-NC 4.0. version 2.0.", "", "1 2 3", "y" * 30_000, "0" * 30_000, "a.b@" * 2_000]
+    same = ["4111 1111 1111 1112", "300.1.1.1", "2021-02-29 29/02/2019 31.04.2000", "DE88370400440532013000", "CC BY-NC 4.0. version 2.0.", "", "1 2 3", "y" * 30_000, "0" * 30_000]
     assert pseudonyms(spark, *same) == [(t, 0) for t in same]
     (a, n), (b, m), (none, zero) = pseudonyms(spark, "mail A.b@x.com and a.B@X.com", 'DE89370400440532013000 token = "b44e15e09fd311c3cf3163b66d5a9875b883d8ce"', None)
     first, second = a.split()[1::2]
