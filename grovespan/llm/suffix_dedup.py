@@ -342,7 +342,9 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         found = found.union(strings.join(repeated, ["w1", "w2"]).select("h", "ctx", F.col("place").alias("first"), F.col("place").alias("last")))
     ranges = found.groupBy("h", "ctx").agg(F.collect_list(F.struct("first", "last")).alias("ranges"))
     plain = again.where("NOT mixed").select("key", F.col("lo").alias("first"), F.col("hi").alias("last"))
-    mixed = again.where("mixed").join(contents.select("h", "ctx", "copies"), ["h", "ctx"], "left").join(ranges, ["h", "ctx"], "left")
+    # One join on two exchanges, so that a content of very many texts can be split here too.
+    verdicts = cut(contents.select("h", "ctx", "copies").join(ranges, ["h", "ctx"], "left"))
+    mixed = again.where("mixed").join(verdicts, ["h", "ctx"], "left")
     # Without a row in `contents` every content of the anchor occurs twice or more.
     whole = mixed.where("copies IS NULL OR copies > 1").select("key", "lo", "hi")
     parts = mixed.where("copies = 1").select("key", "pos", F.explode("ranges").alias("r")).select("key", (F.col("pos") - F.col("r.last")).alias("first"), (F.col("pos") - F.col("r.first")).alias("last"))
