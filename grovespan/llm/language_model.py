@@ -1,7 +1,7 @@
 """Stupid-backoff scores of documents by an n-gram model of the whole corpus.
 
 The model is relational: count tables of n-grams, parted by hash.  To keep the exchange small
-the rows of a table are packed: documents are read in chunks of about one and a half million words, and
+the rows of a table are packed: documents are read in chunks of about two million words, and
 each chunk sends its distinct n-grams of a hash range as one row (sorted hashes as differences
 by byte planes, and counts).  A range adds up what all chunks sent and answers each with the
 corpus counts of its own n-grams, in the order sent; a chunk joins the answers to its exploded
@@ -35,7 +35,7 @@ from .common import cut, table
 ORDER = 3
 ALPHA = 0.4
 MIN_COUNT = 2
-CHUNK_WORDS = 3 << 19
+CHUNK_WORDS = 1 << 21
 #: Bytes of stored input for each hash range of an order.
 RANGE_BYTES = 8 << 20
 MICRO = 1_000_000
