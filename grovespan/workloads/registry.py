@@ -12,11 +12,12 @@ from ..functions.regions import validate_elements
 from ..kernel.engine import kernel_counters, kernel_twigs
 from ..operators import ops
 from ..plans.bits import FAR
+from ..plans.decompose import split_match
 from ..plans.enumerate import join_child, join_descendant, twigs
 from ..plans.prune import candidates, guide, match_distance, tag_statistics, zone_map
 from ..plans.ranges import sweep_ranges
 from ..plans.sweep import sweep
-from ..query.generator import Guide, query_set
+from ..query.generator import Guide, or_chain, query_set
 from ..query.parser import parse_twig
 from ..query.tree import Twig
 from ..sources.trees import load, load_tree
@@ -207,6 +208,31 @@ def page_io_lru(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+def or_growth(spark: SparkSession, d: str) -> DataFrame:
+    """Output twigs of queries with one to five ORs in a row under one step."""
+    e = tree(spark, d, "order_tree")
+    return counted([twigs(sweep(e, q), q, keys=False) for q in map(or_chain, range(1, 6))])
+
+
+def metrics_or_growth(spark: SparkSession, d: str) -> DataFrame:
+    """Elements scanned by the holistic run and by all parts of the decomposition, for one to four ORs."""
+    e, out = tree(spark, d, "order_tree"), None
+    for k in range(1, 5):
+        q = or_chain(k)
+        for m, parts in (("holistic_merge", [q]), ("split_merge", q.decompose())):
+            sums = None
+            for p in parts:
+                df = kernel_counters(e, p, "merge").select("elements_scanned")
+                sums = df if sums is None else sums.unionByName(df)
+            row = sums.agg(F.coalesce(F.sum("elements_scanned"), F.lit(0)).alias("elements_scanned")).select(F.lit(k).alias("n_or"), F.lit(m).alias("method"), F.lit(len(parts)).alias("n_parts"), "elements_scanned")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def shared_scan(spark: SparkSession, d: str) -> DataFrame:
+    return split_match(tree(spark, d, "order_tree"), parse_twig(MIXED_LINES), "last", shared_scan=True).select("node_key").distinct()
+
+
 def table1(spark: SparkSession, d: str) -> DataFrame:
     """Average number of output twigs for each query set and selectivity."""
     e = tree(spark, d, "customer_tree")
@@ -452,6 +478,9 @@ def queries() -> dict[str, Query]:
         "metrics_merge_vs_index": metrics(("holistic_merge", "holistic_index"), VALUE_LINES),
         "metrics_split_vs_holistic": metrics(("holistic_merge", "holistic_index", "split_merge", "split_index"), NESTED),
         "page_io_lru": page_io_lru,
+        "or_growth": or_growth,
+        "metrics_or_growth": metrics_or_growth,
+        "mixed_order_lines_shared_scan": shared_scan,
         "cursor_twigs": lambda s, d: kernel_twigs(tree(s, d, "customer_tree"), parse_twig(NESTED)).select("customer_key", "order_key", "qty_key", "line_key"),
     }
     for base, text in (("and_order_lines", AND_LINES), ("or_order_lines", OR_LINES), ("mixed_order_lines", MIXED_LINES)):
@@ -519,6 +548,8 @@ SELECT o_orderkey, coalesce(gate, -1) AS gate, gate IS NOT NULL AS holds FROM k"
         "candidate_docs_and": f"{VIEWS} SELECT o_orderkey FROM orders WHERE o_orderpriority = '1-URGENT' AND EXISTS (SELECT 1 FROM line WHERE l_orderkey = o_orderkey AND v <= 10)",
         "pruned_scan_counts": f"{VIEWS}, k AS (SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM line WHERE l_orderkey = o_orderkey AND v <= 10)) SELECT 'all' AS scan, (SELECT count(*) FROM orders) + 4 * (SELECT count(*) FROM lineitem) AS n UNION ALL SELECT 'pruned', (SELECT count(*) FROM k) + 4 * (SELECT count(*) FROM lineitem JOIN k ON l_orderkey = o_orderkey)",
         "table1_cardinality": table1_sql(),
+        "or_growth": counts_sql([or_chain(k) for k in range(1, 6)]),
+        "mixed_order_lines_shared_scan": mixed,
         "matches_rollup_region": last_sql(parse_twig(NESTED_PATH)).replace(VIEWS, VIEWS + ", hits AS (", 1) + ") SELECT r_name, n_name, count(*) AS n FROM hits JOIN line ON node_key = l_orderkey || '-' || line_rank JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)",
         "topk_customers_by_matches": last_sql(parse_twig(NESTED_PATH)).replace(VIEWS, VIEWS + ", hits AS (", 1) + ") SELECT o_custkey AS doc_id, count(*) AS n FROM hits JOIN line ON node_key = l_orderkey || '-' || line_rank JOIN orders ON l_orderkey = o_orderkey GROUP BY o_custkey ORDER BY n DESC, doc_id LIMIT 10",
         "anti_twig_orders": "SELECT o_orderkey FROM orders WHERE NOT (o_orderstatus = 'F' OR EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_quantity >= 50))",

@@ -81,3 +81,12 @@ def test_sets(spark):
     a, b = spark.range(4).withColumnRenamed("id", "doc_id"), spark.range(2, 6).withColumnRenamed("id", "doc_id")
     assert ops.docs_both(a, b).count() == 2 and ops.docs_only(a, b).count() == 2 and ops.union_results([a, b]).count() == 6
     assert [r.doc_id for r in ops.in_doc_order(a.withColumn("start", F.lit(1))).collect()] == [0, 1, 2, 3]
+
+
+def test_xml_reader(spark, tmp_path):
+    from grovespan.sources.markup import read_markup, read_xml
+
+    file = tmp_path / "a.xml"
+    file.write_text("<r><row><k>1</k></row><row><k>2</k></row></r>")
+    assert sorted(r.k for r in read_xml(spark, str(file), "row").collect()) == [1, 2]
+    assert read_markup(spark, [str(file), str(file)]).where("tag = 'k'").count() == 4
