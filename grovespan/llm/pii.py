@@ -11,6 +11,7 @@ equal values stay equal in all documents and different values stay different:
 * date (2020-01-31, 2020/01/31, 31.01.2020, 31/01/2020): the day's number in 1900 to 2100 is permuted, the layout stays;
 * account number (IBAN): the digits are permuted and the two check digits computed anew;
 * hexadecimal secret after token, secret, key or password: every digit block is permuted, 14 digits at a time, chained with its place;
+* access key (AKIA or ASIA and 16 letters or digits): the 16 are permuted as two numbers to base 36;
 * e-mail address: user and domain are replaced by keyed digests in the reserved domain example.invalid.
 
 Defined cases: a null text stays null and counts no replacement; empty and very long texts are
@@ -33,8 +34,9 @@ SSN = r"(?<![\d\-])\d{3}-\d{2}-\d{4}(?![\d\-])"
 CARD = r"(?<![\d])\d(?:[ \-]?\d){12,18}(?!\d)"
 IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}[A-Z0-9]{11,30}(?![A-Za-z0-9])"
 SECRET = r"(?<![A-Za-z0-9])(?i:token|secret|key|password)(?: ?[=:] ?)[\"']?[0-9A-Fa-f]{16,128}+(?![0-9A-Za-z])"
-PATTERN = "|".join([EMAIL, IPV4, DATE, PHONE, SSN, CARD, IBAN, SECRET])
-KINDS = {"email": EMAIL, "ipv4": IPV4, "date": DATE, "phone": PHONE, "ssn": SSN, "card": CARD, "iban": IBAN, "secret": SECRET}
+ACCESS_KEY = r"(?<![A-Za-z0-9])A[KS]IA[A-Z0-9]{16}(?![A-Za-z0-9])"
+PATTERN = "|".join([EMAIL, IPV4, DATE, PHONE, SSN, CARD, IBAN, ACCESS_KEY, SECRET])
+KINDS = {"email": EMAIL, "ipv4": IPV4, "date": DATE, "phone": PHONE, "ssn": SSN, "card": CARD, "iban": IBAN, "access_key": ACCESS_KEY, "secret": SECRET}
 ROUNDS = 8
 #: Days from 1900-01-01 that dates are permuted in: 270 x 271 of them, to 2100-05-02.
 DAY_RADIX = (270, 271)
@@ -186,6 +188,14 @@ def secret(key: str, m: Column) -> Column:
     return let(F.concat_ws("", blocks), lambda x: F.concat(head, F.when(upper, F.upper(x)).otherwise(x)))
 
 
+def access_key(key: str, m: Column) -> Column:
+    half = F.lit(36**8)
+    number = lambda at: F.conv(F.substring(m, at, 8), 36, 10).cast("long")
+    letters = lambda x: F.lpad(F.conv(x.cast("string"), 10, 36), 8, "0")
+    mixed = feistel(key, F.lit("access_key"), number(5), number(13), half, half)
+    return let(mixed, lambda x: F.concat(F.substring(m, 1, 4), letters(x["l"]), letters(x["r"])))
+
+
 def email(key: str, m: Column) -> Column:
     low = F.lower(m)
     part = lambda what, x: F.substring(F.sha2(F.concat_ws(":", F.lit(key), F.lit(what), x), 256), 1, 12)
@@ -202,6 +212,7 @@ def pseudonym(key: str, m: Column) -> Column:
         .when(m.rlike(r"^\d{3}-\d{2}-\d{4}$"), refilled(m, permuted_digits(key, "ssn", only_digits(m))))
         .when(m.rlike(r"^\d[\d \-]*$"), card(key, m))
         .when(m.rlike(r"^[A-Z]{2}\d{2}[A-Z0-9]+$"), iban(key, m))
+        .when(m.rlike(r"^A[KS]IA[A-Z0-9]{16}$"), access_key(key, m))
         .otherwise(secret(key, m))
     )
 
@@ -211,7 +222,7 @@ def pseudonymise(df: DataFrame, key: str, text_col: str = "text") -> tuple[DataF
     count = fresh(df, "n_replaced")
     found, gaps, put = (fresh(df, n) for n in ("pii_found", "pii_gaps", "pii_put"))
     text = F.col(text_col)
-    step = df.withColumn(found, F.when(text.rlike("[0-9@=:]"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>")))
+    step = df.withColumn(found, F.when(text.rlike("[0-9@=:]|A[KS]IA"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>")))
     some = F.size(found) > 0
     step = step.withColumn(put, F.when(some, F.transform(found, lambda m: pseudonym(key, m))).otherwise(F.col(found)))
     step = step.withColumn(gaps, F.when(some, F.split(text, PATTERN, -1)))
