@@ -21,7 +21,8 @@ from ..query.generator import Guide, or_chain, query_set
 from ..query.parser import parse_twig
 from ..query.tree import Twig
 from ..sources.trees import load, load_tree
-from .relational_sql import VIEWS, counts_sql, last_sql, row_steps, twigs_sql
+from .page_sql import ENCODE_PAGES, NESTED_SELF_PAIRS, RECURSIVE_CHILD_AXES, SAME_TAG_TWICE
+from .relational_sql import VIEWS, Compiler, counts_sql, last_sql, row_steps, twigs_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
 _trees: dict[tuple, DataFrame] = {}
@@ -133,8 +134,6 @@ def _parts_sql(tail: str) -> str:
 
 
 def _with_qty(k: int) -> str:
-    from .relational_sql import Compiler
-
     q = parse_twig(NESTED).decompose()[k]
     body, keys = Compiler().outputs(_qty_as_line(q))
     return "SELECT " + ", ".join([f"{e} AS {n}_key" for n, e in keys.items() if n != "qty_line"] + [f"{keys['qty_line']} AS qty_row"]) + f" {body}"
@@ -157,8 +156,6 @@ def _qty_as_line(q: Twig) -> Twig:
 
 
 def nested_sql() -> str:
-    from .relational_sql import Compiler
-
     body, keys = Compiler().outputs(_qty_as_line(parse_twig(NESTED)))
     cols = ", ".join(f"{keys[a]}{x} AS {n}_key" for n, a, x in (("customer", "customer", ""), ("order", "order", ""), ("qty", "qty_line", " || '/qty'"), ("line", "line", "")))
     return f"{VIEWS}\nSELECT {cols} {body}"
@@ -245,8 +242,6 @@ def table1(spark: SparkSession, d: str) -> DataFrame:
 
 
 def table1_sql() -> str:
-    from .relational_sql import Compiler
-
     parts = []
     for n_or in (1, 2, 3):
         for cell in SELECTIVITIES:
@@ -299,6 +294,15 @@ UNION ALL SELECT o_custkey, CAST(s AS BIGINT), CAST(s + w - 1 AS BIGINT), 2, 0,
 UNION ALL SELECT o_custkey, CAST(s + 9 + 24 * (line_rank - 1) AS BIGINT), CAST(s + 32 + 24 * (line_rank - 1) AS BIGINT), 3, CAST(s AS BIGINT), 'line', l_orderkey || '-' || line_rank FROM line JOIN o ON l_orderkey = o_orderkey WHERE o_custkey IN (SELECT c_custkey FROM customer)
 """
 
+DISTANCE_SQL = CUSTOMER_SQL[: CUSTOMER_SQL.index("SELECT c_custkey AS doc_id")].rstrip() + """,
+hit AS (
+  SELECT o_custkey, s, 'v' AS child FROM o WHERE EXISTS (SELECT 1 FROM line WHERE l_orderkey = o_orderkey AND v <= 10)
+  UNION ALL SELECT o_custkey, s, 'flag' FROM o WHERE EXISTS (SELECT 1 FROM line WHERE l_orderkey = o_orderkey AND l_returnflag = 'R')
+),
+per_customer AS (SELECT child, count(*) AS m, max(s) - min(s) AS span FROM hit WHERE o_custkey IN (SELECT c_custkey FROM customer) GROUP BY child, o_custkey)
+SELECT 'order' AS parent, child, CASE WHEN sum(m - 1) > 0 THEN CAST(sum(span) AS DOUBLE) / sum(m - 1) END AS avg_distance, CAST(sum(m) AS BIGINT) AS matches FROM per_customer GROUP BY child
+"""
+
 CONV_SQL = """
 WITH t AS (SELECT conv_id, turn, len(string_split(coalesce(text, ''), chr(10))) AS n FROM conversations),
 w AS (SELECT *, 1 + coalesce(sum(6 + 2 * n) OVER (PARTITION BY conv_id ORDER BY turn ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS s FROM t),
@@ -501,6 +505,11 @@ def oracle_sql() -> dict[str, str]:
     out = {
         "encode_order_tree": _order_rows_sql(),
         "encode_customer_tree": CUSTOMER_SQL,
+        "encode_pages": ENCODE_PAGES,
+        "nested_self_pairs": NESTED_SELF_PAIRS,
+        "same_tag_twice": SAME_TAG_TWICE,
+        "recursive_child_axes": RECURSIVE_CHILD_AXES,
+        "avg_match_distance": DISTANCE_SQL,
         "encode_conv_tree": CONV_SQL,
         "encode_doc_lines": DOC_LINES_SQL,
         "encode_visits": VISITS_SQL,
