@@ -6,7 +6,7 @@ import time
 from dataclasses import dataclass
 from statistics import mean
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from .kernel.engine import edge_distances, kernel_counters, kernel_twigs, only
@@ -17,6 +17,7 @@ from .plans.prune import guide, match_distance, pruned_sweep, tag_statistics, zo
 from .plans.sweep import satisfy
 from .query.parser import parse_twig
 from .query.tree import Twig, formula_text, text_of, to_dnf
+from .sources.store import run_noop
 from .sources.trees import load_tree
 
 METHODS = ("holistic_merge", "holistic_index", "split_merge", "split_index", "binary", "naive")
@@ -111,6 +112,37 @@ def measure(elements: DataFrame, twig: Twig | str, methods: tuple[str, ...] = ME
     return elements.sparkSession.createDataFrame(rows, "method string, n_parts int, elements_scanned long, pages_read long, pages_written long, paths long, paths_used long, n_out long, cpu_ms double, wall_ms double")
 
 
+def spark_bytes(spark: SparkSession) -> tuple[int, int]:
+    """Bytes that the tasks of this application have read from files and written to shuffles so far."""
+    context = spark.sparkContext._jsc.sc()
+    context.listenerBus().waitUntilEmpty()
+    executors = context.statusStore().executorList(False)
+    all_of = [executors.apply(k) for k in range(executors.size())]
+    return sum(e.totalInputBytes() for e in all_of), sum(e.totalShuffleWrite() for e in all_of)
+
+
+def measure_plans(elements: DataFrame, twig: Twig | str, methods: tuple[str, ...] = METHODS[:4], runs: int = 3, output: str = "last") -> DataFrame:
+    """(method, n_parts, bytes_read, shuffle_bytes, n_out, wall_ms) of the DataFrame plans, run to their ends with nothing kept.
+
+    Bytes are those of the last run; wall time is the mean of `runs` runs after one that warms up.
+    Cached elements count as read from the cache.  Other work of the application must not run meanwhile.
+    """
+    q = as_twig(twig)
+    spark = elements.sparkSession
+    rows = []
+    for m in methods:
+        wall, n, used = [], 0, (0, 0)
+        for k in range(runs + 1):
+            seen, before, began = Observation(), spark_bytes(spark), time.time()
+            run_noop(match(elements, q, m, output=output).observe(seen, F.count(F.lit(1)).alias("n")))
+            if k:
+                wall.append((time.time() - began) * 1000)
+            n, after = seen.get["n"], spark_bytes(spark)
+            used = (after[0] - before[0], after[1] - before[1])
+        rows.append((m, len(q.decompose()) if m.startswith("split") else 1, *used, n, mean(wall)))
+    return spark.createDataFrame(rows, "method string, n_parts int, bytes_read long, shuffle_bytes long, n_out long, wall_ms double")
+
+
 def explain_twig(twig: Twig | str, elements: DataFrame | None = None, strategy: str = "auto") -> str:
     """The simplified query, its OR-blocks with their normal forms, its outputs, and the plan if elements are given."""
     q = as_twig(twig)

@@ -20,11 +20,18 @@ def write_bucketed(df: DataFrame, table: str, buckets: int, path: str | None = N
     (writer.option("path", path) if path else writer).saveAsTable(table)
 
 
-def write_value_index(df: DataFrame, path: str, parts: int | None = None) -> None:
-    """The value index: rows ranged and sorted by tag, value, document and start, so that row groups are skipped by value."""
+def write_value_index(df: DataFrame, path: str, parts: int | None = None, bloom_values: int | None = None) -> None:
+    """The value index: rows ranged and sorted by tag, value, document and start, so that row groups are skipped by value.
+
+    With `bloom_values`, the distinct values expected in a row group, each row group whose values have
+    outgrown the dictionary bears a bloom filter, by which lookups of absent values skip it.
+    """
     keys = ["tag", "value", "doc_id", "start"]
     ranged = df.repartitionByRange(parts, *keys) if parts else df.repartitionByRange(*keys)
-    ranged.sortWithinPartitions(*keys).write.mode("overwrite").parquet(path)
+    writer = ranged.sortWithinPartitions(*keys).write.mode("overwrite")
+    if bloom_values:
+        writer = writer.option("parquet.bloom.filter.enabled#value", "true").option("parquet.bloom.filter.expected.ndv#value", str(bloom_values))
+    writer.parquet(path)
 
 
 def read_elements(spark: SparkSession, path: str) -> DataFrame:

@@ -1,7 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from grovespan.api import METHODS, build_stats, explain_twig, match, measure, register_sql, twig_exists
+from grovespan.api import METHODS, build_stats, explain_twig, match, measure, measure_plans, register_sql, twig_exists
 from grovespan.functions.regions import ELEMENTS, validate_elements
 from grovespan.plans.enumerate import merge_paths, paths, twigs
 from grovespan.plans.prune import candidates, pruned_sweep
@@ -140,6 +140,36 @@ def test_bucketed_store_needs_no_exchange(spark, trees, tmp_path):
     spark.sql("DROP TABLE bucketed_elements")
 
 
+def test_value_index_bears_bloom_filters(spark, tmp_path):
+    from grovespan.sources.store import write_value_index
+
+    rows = spark.range(60_000).selectExpr("id AS doc_id", "0L AS start", "'word' AS tag", "sha2(CAST(id AS STRING), 256) AS value")
+    jvm = spark.sparkContext._jvm
+
+    def filters(path):
+        file = next(path.glob("*.parquet"))
+        source = jvm.org.apache.parquet.hadoop.util.HadoopInputFile.fromPath(jvm.org.apache.hadoop.fs.Path(str(file)), spark.sparkContext._jsc.hadoopConfiguration())
+        reader = jvm.org.apache.parquet.hadoop.ParquetFileReader.open(source)
+        found = {c.getPath().toDotString(): c.getBloomFilterOffset() >= 0 for c in reader.getFooter().getBlocks().get(0).getColumns()}
+        reader.close()
+        return found
+
+    write_value_index(rows, str(tmp_path / "plain"), 1)
+    write_value_index(rows, str(tmp_path / "bloom"), 1, bloom_values=60_000)
+    assert not any(filters(tmp_path / "plain").values())
+    assert filters(tmp_path / "bloom") == {"doc_id": False, "start": False, "tag": False, "value": True}
+    held = spark.read.parquet(str(tmp_path / "bloom"))
+    assert held.where(F.col("value") == F.sha2(F.lit("777"), 256)).select("doc_id").first().doc_id == 777 and held.where("value = 'none'").count() == 0
+
+
+def test_plans_are_measured(spark, trees, tmp_path):
+    trees("order_tree").write.parquet(str(tmp_path / "e"))
+    rows = {r.method: r for r in measure_plans(spark.read.parquet(str(tmp_path / "e")), MIXED_LINES, runs=1).collect()}
+    assert {r.n_out for r in rows.values()} == {2645} and rows["split_merge"].n_parts == 2 and rows["holistic_merge"].n_parts == 1
+    assert 0 < rows["holistic_merge"].shuffle_bytes < rows["split_merge"].shuffle_bytes
+    assert 0 < rows["holistic_merge"].bytes_read < rows["split_merge"].bytes_read
+
+
 def test_measures_have_the_expected_shape(trees):
     e = trees("market_tree")
     by_bound = {}
