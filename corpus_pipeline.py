@@ -19,8 +19,11 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies stays, the one with the smallest id."""
-    return simhash.keep_first(docs).select(*docs.columns)
+    """One document of each group of near copies stays, the one with the smallest id.
+
+    Near copies are texts within three fingerprint bits or of a similarity of 0.8 in shingles of five words.
+    """
+    return simhash.keep_first(docs, similarity=0.8).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

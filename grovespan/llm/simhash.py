@@ -14,7 +14,7 @@ no row of the component has one: then it is null); an empty table gives no rows.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import repeat
 
 import numpy as np
@@ -24,6 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from . import near_copies
 from .common import cut, fresh, map_texts, table
 from .components import component_roots
 
@@ -113,15 +114,15 @@ def _edges_by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         yield runs(*rest)
 
 
-def probes(fps: DataFrame, refine_above: int = REFINE_ABOVE) -> DataFrame:
-    """(key, fp, own): the table entries (own) and the balls around them, hot halves refined."""
+def probes(fps: DataFrame, refine_above: int = REFINE_ABOVE, small_hot: bool = False) -> DataFrame:
+    """(key, fp, own): the table entries (own) and the balls around them, hot halves refined (broadcast by `small_hot` if they are few)."""
     halves = F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("fp").bitwiseAND(F.lit(0xFFFFFFFF)).alias("half")), F.struct(F.lit(1).alias("side"), F.shiftrightunsigned("fp", 32).alias("half"))))
     base = fps.select("fp", halves.alias("h")).select("fp", "h.side", "h.half")
     ball = F.explode(F.array(*[F.lit(m) for m in [0, *(1 << k for k in range(32))]])).alias("mask")
     rows = base.select("fp", "side", "half", ball).select("fp", "side", F.col("half").bitwiseXOR(F.col("mask")).alias("half"), (F.col("mask") == 0).alias("own"))
     # At most one hot half for every `refine_above` fingerprints; joined by Spark's own size check.
     hot = base.groupBy("side", "half").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > refine_above).select("side", "half", F.lit(True).alias("hot"))
-    marked = rows.join(hot, ["side", "half"], "left")
+    marked = rows.join(near_copies.cut_small(hot) if small_hot else hot, ["side", "half"], "left")
     plain = marked.where(F.col("hot").isNull()).select(F.xxhash64("side", "half").alias("key"), "fp", "own")
     other = F.when(F.col("side") == 0, F.shiftrightunsigned("fp", 32)).otherwise(F.col("fp").bitwiseAND(F.lit(0xFFFFFFFF)))
     quarters = F.explode(F.array(F.struct(F.lit(2).alias("q"), other.bitwiseAND(F.lit(0xFFFF)).alias("v")), F.struct(F.lit(3).alias("q"), F.shiftrightunsigned(other, 16).alias("v"))))
@@ -131,16 +132,17 @@ def probes(fps: DataFrame, refine_above: int = REFINE_ABOVE) -> DataFrame:
     return plain.union(fine)
 
 
-def linked(fps: DataFrame, refine_above: int = REFINE_ABOVE) -> DataFrame:
+def linked(fps: DataFrame, refine_above: int = REFINE_ABOVE, small_hot: bool = False) -> DataFrame:
     """Edges (a, b) that connect all fingerprints (fps: distinct longs in column fp) within three bits."""
-    rows = probes(fps, refine_above).repartition("key").sortWithinPartitions("key")
+    rows = probes(fps, refine_above, small_hot).repartition("key").sortWithinPartitions("key")
     return rows.mapInArrow(_edges_by_key, "a long, b long")
 
 
-def classes(found: DataFrame, id_col: str, fp_col: str) -> DataFrame:
-    """(fp, component_id) for each distinct fingerprint of `found`."""
+def classes(found: DataFrame, id_col: str, fp_col: str, more: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+    """(fp, component_id) for each distinct fingerprint of `found`; `more` may add to the edges."""
     distinct = cut(found.groupBy(F.col(fp_col).alias("fp")).agg(F.min(id_col).alias("least_id")))
-    roots = component_roots(linked(distinct.select("fp")))
+    edges = linked(distinct.select("fp"), small_hot=more is not None)
+    roots = component_roots(more(cut(edges)) if more else edges)
     named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
     ids = named.groupBy("root").agg(F.min("least_id").alias("component_id"))
     return named.join(ids, "root").select("fp", "component_id")
@@ -154,21 +156,37 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     return found.join(named, found[fp] == named.fp_key).select(id_col, F.col(fp).alias("fp"), "component_id")
 
 
-def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """df without the near copies: of each component the row whose id is smallest (one of rows that repeat)."""
+def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float | None = None, shingle: int = 5) -> DataFrame:
+    """df without the near copies: of each component the row whose id is smallest (one of rows that repeat).
+
+    With a `similarity`, texts whose sets of `shingle` words are as similar are linked too.
+    """
     print_of = fresh(df, "text_print")
     work = df.withColumn(print_of, F.xxhash64(text_col))
-    found, fp = fingerprints(work, text_col, [id_col, print_of])
-    found = cut(found)
-    named = classes(found, id_col, fp).withColumnRenamed("fp", "fp_key")
+    if similarity is None:
+        found, fp = fingerprints(work, text_col, [id_col, print_of])
+        found, more = cut(found), None
+    else:
+        fp, keys = fresh(work, "fp"), fresh(work, "keys")
+
+        def both(raw: list[bytes]) -> dict:
+            return {fp: pa.array([fingerprint(x) for x in raw], type=pa.int64()), keys: near_copies.band_keys(raw, shingle)}
+
+        found = cut(map_texts(work, text_col, [id_col, print_of], [T.StructField(fp, T.LongType()), T.StructField(keys, T.ArrayType(T.LongType()))], both))
+        texts = work.select(F.col(id_col).alias("id"), F.col(print_of).alias("node"), F.col(text_col).alias("text"))
+        keyed = found.select(F.col(id_col).alias("id"), F.col(print_of).alias("node"), F.col(fp).alias("fp"), F.col(keys).alias("keys"))
+        more = lambda edges: near_copies.similar_edges(texts, keyed, edges, similarity, shingle)
+        found = found.drop(keys)
+    named = classes(found, id_col, fp, more).withColumnRenamed("fp", "fp_key")
     judged = found.join(named, found[fp] == named.fp_key)
     first = F.col(id_col).eqNullSafe(F.col("component_id"))
-    drop = judged.where(~first).select(F.col(id_col).alias("drop_id"), F.col(print_of).alias("drop_print")).distinct()
-    same = lambda other: F.col(id_col).eqNullSafe(F.col(other + "_id")) & F.col(print_of).eqNullSafe(F.col(other + "_print"))
-    kept = work.join(drop, same("drop"), "left_anti")
-    again = judged.where(first).groupBy(F.col(id_col).alias("again_id"), F.col(print_of).alias("again_print")).agg(F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
-    once = kept.join(again, same("again"), "left_anti")
-    twice = kept.join(again, same("again"), "left_semi").dropDuplicates([id_col, print_of])
+    marks = judged.where(~first).select(F.col(id_col).alias("mark_id"), F.col(print_of).alias("mark_print")).distinct()
+    again = judged.where(first).groupBy(F.col(id_col).alias("mark_id"), F.col(print_of).alias("mark_print")).agg((F.count(F.lit(1)) > 1).alias("many"))
+    marks = near_copies.cut_small(marks.select("mark_id", "mark_print", F.lit(True).alias("goes")).union(again.where("many").select("mark_id", "mark_print", F.lit(False).alias("goes"))))
+    same = F.col(id_col).eqNullSafe(F.col("mark_id")) & F.col(print_of).eqNullSafe(F.col("mark_print"))
+    marked = work.join(marks, same, "left")
+    once = marked.where(F.col("goes").isNull()).select(*work.columns)
+    twice = work.join(marks.where(~F.col("goes")), same, "left_semi").dropDuplicates([id_col, print_of])
     return once.unionByName(twice).drop(print_of)
 
 
