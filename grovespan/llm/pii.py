@@ -31,7 +31,7 @@ IPV4 = r"(?<![\d.])\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}(?!\d|\.\d)"
 DATE = r"(?<![\d.\-/])(?:(?:19|20)\d\d-\d\d-\d\d|(?:19|20)\d\d/\d\d/\d\d|\d\d\.\d\d\.(?:19|20)\d\d|\d\d/\d\d/(?:19|20)\d\d)(?![\d\-/]|\.\d)"
 PHONE = r"(?<![\d+])\+?\d{1,3}[ .\-]?\(\d{3}\)[ .\-]?\d{3}[ .\-]\d{4}(?!\d)"
 SSN = r"(?<![\d\-])\d{3}-\d{2}-\d{4}(?![\d\-])"
-CARD = r"(?<![\d])\d(?:[ \-]?\d){12,18}(?!\d)"
+CARD = r"(?<![\d])\d(?:(?! (?:\d{3}-\d\d-\d{4}|\d{4}[-/]\d\d[-/]\d\d|\d\d[./]\d\d[./]\d{4})(?!\d))[ \-]?\d){12,18}(?!\d)"
 IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}[A-Z0-9]{11,30}(?![A-Za-z0-9])"
 SECRET = r"(?<![A-Za-z0-9])(?i:token|secret|key|password)(?: ?[=:] ?)[\"']?[0-9A-Fa-f]{16,128}+(?![0-9A-Za-z])"
 ACCESS_KEY = r"(?<![A-Za-z0-9])A[KS]IA[A-Z0-9]{16}(?![A-Za-z0-9])"
@@ -103,12 +103,29 @@ def luhn_sum(digits: Column) -> Column:
 
 
 def card(key: str, m: Column) -> Column:
-    def body(d: Column) -> Column:
+    """Of a run of digit groups the part of whole groups that passes Luhn is permuted: one group if any does, else the longest."""
+
+    def anew(d: Column) -> Column:
         payload = permuted_digits(key, "card", F.substring(d, F.lit(1), F.length(d) - 1))
-        anew = let(payload, lambda p: F.concat(p, ((10 - luhn_sum(F.concat(p, F.lit("0"))) % 10) % 10).cast("string")))
-        return F.when(luhn_sum(d) % 10 == 0, refilled(m, anew)).otherwise(m)
+        return let(payload, lambda p: F.concat(p, ((10 - luhn_sum(F.concat(p, F.lit("0"))) % 10) % 10).cast("string")))
+
+    def part(g: Column) -> Column:
+        n = F.size(g)
+        text = lambda at, size: F.concat_ws("", F.slice(g, at, size))
+        span = lambda i, j: F.struct((i != j).alias("many"), (-F.length(only_digits(text(i, j - i + 1)))).alias("less"), i.alias("at"), (j - i + 1).alias("size"))
+        spans = F.flatten(F.transform(F.sequence(F.lit(1), n), lambda i: F.transform(F.sequence(i, n), lambda j: span(i, j))))
+        # Groups stand at odd places, separators at even ones.
+        whole = F.filter(spans, lambda s: (s["at"] % 2 == 1) & (s["size"] % 2 == 1) & s["less"].between(-19, -13))
+        good = F.filter(whole, lambda s: luhn_sum(only_digits(text(s["at"], s["size"]))) % 10 == 0)
+
+        def put(s: Column) -> Column:
+            found = text(s["at"], s["size"])
+            return F.concat(text(F.lit(1), s["at"] - 1), refilled(found, anew(only_digits(found))), text(s["at"] + s["size"], n))
+
+        return let(F.array_min(good), lambda s: F.when(s.isNotNull(), put(s)))
 
-    return let(only_digits(m), body)
+    groups = F.regexp_extract_all(m, F.lit(r"\d+|[ \-]"), F.lit(0))
+    return F.coalesce(let(groups, part), m)
 
 
 def phone(key: str, m: Column) -> Column:
