@@ -1,8 +1,10 @@
 """The training-data operators against plain Python, and their defined cases."""
 
 import hashlib
+import os
 import random
 import re
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -422,39 +424,72 @@ def plain_removed(texts, length):
     return out
 
 
-@pytest.mark.parametrize("contents,sort_limit", [(20_000, 64), (20_000, 1), (1, 64)])
-def test_suffix_dedup_equals_brute_force(spark, contents, sort_limit, monkeypatch):
-    """By ordered suffixes, by hashes at once, and by exploded rows."""
+def plain_repeated_words(texts, n):
+    """How many words of each text stand in strings of n words that start anywhere else too."""
+    split = [(t or "").encode().split() for t in texts]
+    seen = Counter(tuple(w[i : i + n]) for w in split for i in range(len(w) - n + 1))
+    return [len({k for i in range(len(w) - n + 1) if seen[tuple(w[i : i + n])] > 1 for k in range(i, i + n)}) for w in split]
+
+
+@pytest.mark.parametrize("contents", [20_000, 1])
+def test_suffix_dedup_equals_brute_force(spark, contents):
+    """By ordered suffixes, and by strings that are dealt one by one."""
     rng = random.Random(11)
     shared = ["".join(rng.choice("abcd é") for _ in range(n)) for n in (60, 90, 200, 45)]
-    texts = [None, "", "short", "ab" * 200, "z" * 300]
+    texts = [None, "", "short", "ab" * 200, "z" * 300, "w " * 40]
     for _ in range(60):
         parts = ["".join(rng.choice("abcdefgh ") for _ in range(rng.randint(0, 80))) for _ in range(3)]
         p = rng.choice(shared)
         cut = rng.randint(0, 20)
         texts.append(parts[0] + p[cut:] + parts[1] + (rng.choice(shared)[: rng.randint(20, 90)] if rng.random() < 0.6 else "") + parts[2])
-    texts += [texts[7], texts[8] + "x", "".join(shared), "".join(shared)]
+    texts += [texts[7], texts[8] + "x", "".join(shared), "".join(shared), shared[2].replace(" ", "\n "), shared[2].replace(" ", "\t")]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    monkeypatch.setattr(suffix_dedup, "SORTED_CONTENTS", sort_limit)
-    keyed, done = suffix_dedup.remove_repeats(df, length=40, gram=8, task_contents=contents)
+    keyed, done = suffix_dedup.remove_repeats(df, length=40, gram=8, words=6, word_gram=2, task_contents=contents)
+    got = {r.doc_id: r for r in keyed.join(done, "key").collect()}
+    assert [bytes(got[k].kept) for k in range(len(texts))] == plain_removed(texts, 40)
+    assert [got[k].n_repeated_words for k in range(len(texts))] == plain_repeated_words(texts, 6)
+    assert not spark.sql("SHOW TABLES LIKE 'distinct_texts*'").count()
+
+
+def test_an_anchor_of_very_many_contents(spark):
+    """A passage in 21,000 different surroundings, shorter and longer than a string, is dealt by its strings."""
+    rng = random.Random(3)
+    passage = "".join(rng.choice("abcdefghij") for _ in range(44))
+    texts = ["".join(rng.choice("klmn") for _ in range(9)) + passage[k % 9 :] + "".join(rng.choice("opqr") for _ in range(8)) for k in range(21_000)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(16)
+    keyed, done = suffix_dedup.remove_repeats(df, length=40, gram=8, words=6, word_gram=2)
     got = dict(rows(keyed.join(done, "key"), "doc_id", "kept"))
     assert [bytes(got[k]) for k in range(len(texts))] == plain_removed(texts, 40)
 
 
+def test_many_contents_of_an_anchor_take_no_pairs():
+    """6,000 contents that all share what stands from the anchor on: the classes take well under the 36 million comparisons of pairs."""
+    rng = random.Random(4)
+    lefts = ["".join(rng.choice("ab") for _ in range(30)) for _ in range(6000)]
+    made = [suffix_dedup.Context((x + "ANCHOR" + "z" * 34).encode(), 30, 31, 1, 0) for x in lefts]
+    found = suffix_dedup.shared_strings(made, 40)
+    for k in range(0, 6000, 500):
+        most = max((len(os.path.commonprefix([lefts[k][::-1], x[::-1]])) for j, x in enumerate(lefts) if j != k), default=0)
+        assert suffix_dedup.joined(found[k]) == [(0, most)]
+
+
 def test_suffix_dedup_defined_cases(spark, odd, none):
     keyed, done = suffix_dedup.remove_repeats(odd)
     out = keyed.join(done, "key")
     assert out.count() == odd.count() and out.where("n_bytes = 20000").first().n_removed == 20_000
+    assert out.where("n_bytes = 6000").first().n_repeated_words == 3000
     keyed, done = suffix_dedup.remove_repeats(none)
     assert keyed.join(done, "key").count() == 0
 
 
 def test_extensions_are_verified():
-    a = suffix_dedup.Context(b"abcXYZ123", 3, 1, 1)
-    b = suffix_dedup.Context(b"qbcXYZ124", 3, 1, 1)
+    a = suffix_dedup.Context(b"abcXYZ123", 3, 1, 1, 0)
+    b = suffix_dedup.Context(b"qbcXYZ124", 3, 1, 1, 0)
     assert suffix_dedup.extension(a.forward, b.forward, b"XYZ123", b"XYZ124") == 5
     assert suffix_dedup.extension(a.backward, b.backward, b"cba", b"cbq") == 2
     assert suffix_dedup.extension([0, 1, 2], [0, 1, 2], b"xy", b"xz") == 1  # equal hashes of different bytes
+    words = [suffix_dedup.Context(x, 1, 1, 1, 1) for x in (b"a  b c", b"z b\nc")]
+    assert suffix_dedup.extension(words[0].forward, words[1].forward, words[0].right, words[1].right) == 2
 
 
 # --- 10: decontamination
