@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import tempfile
+import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -49,6 +50,28 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+class Workspace:
+    """A folder of intermediate tables under the shared checkpoint folder, compressed by column; `with` removes it at its end."""
+
+    def __init__(self, spark: SparkSession, name: str):
+        self.spark, self.name = spark, f"{name}_{uuid.uuid4().hex}"
+        self.folder = f"{shared_checkpoint_dir(spark)}/{self.name}"
+        self._count = 0
+
+    def __enter__(self) -> Workspace:
+        return self
+
+    def __exit__(self, *_: object) -> None:
+        remove_folder(self.spark, self.folder)
+
+    def stored(self, df: DataFrame) -> DataFrame:
+        """df, written once and read back: a lost executor costs no recomputation."""
+        self._count += 1
+        path = f"{self.folder}/{self._count}"
+        df.write.option("compression", "zstd").parquet(path)
+        return self.spark.read.schema(df.schema).parquet(path)
+
+
 def map_texts(df: DataFrame, text_col: str, keep: list[str], fields: list[T.StructField], work: Callable[[list], dict[str, list]]) -> DataFrame:
     """Columns `keep` of df and those that `work` makes of the texts of a batch (as bytes; null as b"")."""
     kept = [df.schema[c] for c in keep]

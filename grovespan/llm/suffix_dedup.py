@@ -28,7 +28,6 @@ their names can't clash; very long texts are cut in blocks of half a million sym
 
 from __future__ import annotations
 
-import uuid
 from array import array
 from collections.abc import Callable, Iterator
 from functools import cmp_to_key
@@ -39,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import cut, remove_folder, shared_checkpoint_dir, table
+from .common import Workspace, cut, table
 
 LENGTH, GRAM = 400, 64
 WORDS, WORD_GRAM = 50, 8
@@ -417,30 +416,27 @@ def remove_repeats(
     sizes = ((length, gram), (words, word_gram))
     keyed = df.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("binary"), F.lit(b"")).alias("text"))
     keyed = keyed.withColumn("key", F.substring(F.unhex(F.sha2("text", 256)), 1, 16))
-    spark = df.sparkSession
-    name = f"distinct_texts_{uuid.uuid4().hex}"
-    folder = f"{shared_checkpoint_dir(spark)}/{name}"
-    try:
-        texts = distinct_texts(keyed, name, folder)
-        done = cut(finish(_repeats_removed(texts, sizes, task_contents)))
-    finally:
-        spark.sql(f"DROP TABLE IF EXISTS {name}")
-        remove_folder(spark, folder)
+    with Workspace(df.sparkSession, "repeats") as space:
+        try:
+            texts = distinct_texts(keyed, space.name, f"{space.folder}/texts")
+            done = cut(finish(_repeats_removed(texts, sizes, task_contents, space.stored)))
+        finally:
+            df.sparkSession.sql(f"DROP TABLE IF EXISTS {space.name}")
     return keyed.select("doc_id", "key"), done
 
 
-def _repeats_removed(texts: DataFrame, sizes: tuple[tuple[int, int], ...], task_contents: int) -> DataFrame:
+def _repeats_removed(texts: DataFrame, sizes: tuple[tuple[int, int], ...], task_contents: int, stored: Callable[[DataFrame], DataFrame]) -> DataFrame:
     content = ["h", "c1", "c2"]
     # An anchor of many rows is added up before the exchange.  The sums are written first, so that the join
     # stands right on two exchanges, where Spark can split an anchor that very many texts share.
     brief = texts.select("key", "text").mapInArrow(_runs_of_texts(sizes, True), "h long, c1 long, c2 long")
     differ = (F.min("c1") != F.max("c1")) | (F.min("c2") != F.max("c2"))
-    twice = cut(brief.groupBy("h").agg(F.count(F.lit(1)).alias("n"), differ.alias("mixed")).where("n > 1").select("h", "mixed"))
+    twice = stored(brief.groupBy("h").agg(F.count(F.lit(1)).alias("n"), differ.alias("mixed")).where("n > 1").select("h", "mixed"))
     runs = texts.select("key", "text").mapInArrow(_runs_of_texts(sizes, False), "key binary, h long, c1 long, c2 long, pos int, lo int, hi int")
-    again = cut(runs.join(twice, "h"))
-    contents = cut(again.where("mixed").groupBy(content).agg(F.count(F.lit(1)).alias("copies"), F.min(F.struct("key", "pos", "lo", "hi")).alias("at")))
-    held = cut(contents.groupBy("h").agg(F.count(F.lit(1)).alias("contents"), F.min("copies").alias("least")).where("least = 1 AND contents > 1"))
-    contents = cut(contents.join(held, "h").select(*content, "copies", "contents", "at.*"))
+    again = stored(runs.join(twice, "h"))
+    contents = stored(again.where("mixed").groupBy(content).agg(F.count(F.lit(1)).alias("copies"), F.min(F.struct("key", "pos", "lo", "hi")).alias("at")))
+    held = stored(contents.groupBy("h").agg(F.count(F.lit(1)).alias("contents"), F.min("copies").alias("least")).where("least = 1 AND contents > 1"))
+    contents = stored(contents.join(held, "h").select(*content, "copies", "contents", "at.*"))
     asked = contents.groupBy("key").agg(F.collect_list(F.struct(*content, "copies", "pos", "lo", "hi", "contents")).alias("wanted"))
 
     def cut_contexts(few: bool) -> DataFrame:
@@ -457,7 +453,7 @@ def _repeats_removed(texts: DataFrame, sizes: tuple[tuple[int, int], ...], task_
     kind = F.col("h").bitwiseAND(1).cast("int").alias("kind")
     plain = again.where("NOT mixed").select("key", kind, F.col("lo").alias("first"), F.col("hi").alias("last"))
     # One join on two exchanges, so that a content of very many texts can be split here too.
-    verdicts = cut(contents.select(*content, "copies").join(ranges, content, "left"))
+    verdicts = stored(contents.select(*content, "copies").join(ranges, content, "left"))
     mixed = again.where("mixed").join(verdicts, content, "left")
     # Without a row in `contents` every content of the anchor occurs twice or more.
     whole = mixed.where("copies IS NULL OR copies > 1").select("key", kind, "lo", "hi")

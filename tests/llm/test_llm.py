@@ -448,7 +448,7 @@ def test_suffix_dedup_equals_brute_force(spark, contents):
     got = {r.doc_id: r for r in keyed.join(done, "key").collect()}
     assert [bytes(got[k].kept) for k in range(len(texts))] == plain_removed(texts, 40)
     assert [got[k].n_repeated_words for k in range(len(texts))] == plain_repeated_words(texts, 6)
-    assert not spark.sql("SHOW TABLES LIKE 'distinct_texts*'").count()
+    assert not spark.sql("SHOW TABLES LIKE 'repeats_*'").count()
 
 
 def test_an_anchor_of_very_many_contents(spark):
