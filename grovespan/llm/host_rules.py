@@ -2,11 +2,13 @@
 
 A document fails by its own counts (too few words, too many words inside repeated
 five-word windows).  Failures are summed by host, a host's rate is drawn towards the
-mean of all hosts by a beta prior fitted to the hosts, and a host whose shrunk rate
+mean of all documents by a beta prior fitted to the hosts, and a host whose shrunk rate
 passes `max_rate` loses all its documents.
 
 Defined cases: a null text has no words (it fails); a null host is a host of its own;
-repeated rows are judged and counted each; an empty table gives no rows.
+repeated rows are judged and counted each; an empty table gives no rows; very long texts are
+read whole; bytes that are no UTF-8 count as one character for each broken sequence; the names
+of added columns get a suffix where the input bears them.
 """
 
 from __future__ import annotations
@@ -57,7 +59,7 @@ def repeated_words(words: list[bytes]) -> int:
 
 def text_stats(raw: bytes) -> tuple[int, int, int, int, int]:
     words = raw.split()
-    text = raw.decode("utf-8")
+    text = raw.decode("utf-8", "replace")
     spaces = sum(raw.count(bytes([b])) for b in SPACE_BYTES)
     lines = [x for x in raw.split(b"\n") if x.strip()]
     return (
@@ -82,15 +84,22 @@ def document_stats(df: DataFrame, text_col: str, keep: list[str], names: dict[st
 def shrunk_hosts(failed: DataFrame, host: str, flag: str, max_rate: float) -> DataFrame:
     """Per host: host_docs, host_failed and host_bad, by the posterior mean under a beta prior.
 
-    The prior's mean m and strength k are those of the hosts' rates by moments:
-    k = m(1 - m) / v - 1, held between 0 and 1e6; hosts that all agree (v = 0) are drawn wholly to m.
+    The prior is that of a beta-binomial model, by moments.  How much rates differ between hosts
+    shows only in pairs of documents of one host: of a host's pairs, the share that fails both
+    estimates its squared rate without the noise of its size.  Hosts weigh by their documents less
+    one, so a host of one document says nothing of the spread, however many such hosts there are.
+    With r the weighted rate and v the weighted share of failing pairs less r^2, the prior's
+    strength is r(1 - r) / v - 1, held between 0 and 1e6; where rates differ no more than chance
+    would have it (v not above 0), hosts are drawn wholly to the mean of all documents.
     """
     hosts = failed.groupBy(host).agg(F.count(F.lit(1)).alias("host_docs"), F.sum(F.col(flag).cast("long")).alias("host_failed"))
-    rate = F.col("host_failed") / F.col("host_docs")
-    # Two numbers reach the driver, however many hosts there are.
-    m, v = hosts.agg(F.avg(rate), F.var_pop(rate)).first()
-    m, v = m or 0.0, v or 0.0
-    k = min(max(m * (1 - m) / v - 1, 0.0), 1e6) if v > 0 else 1e6
+    n, x = F.col("host_docs").cast("double"), F.col("host_failed").cast("double")
+    # Five numbers reach the driver, however many hosts there are.
+    docs, bad, weight, rates, pairs = (t or 0.0 for t in hosts.agg(F.sum(n), F.sum(x), F.sum(n - 1), F.sum((n - 1) * x / n), F.sum(x * (x - 1) / n)).first())
+    m = bad / docs if docs else 0.0
+    r = rates / weight if weight else 0.0
+    v = pairs / weight - r * r if weight else 0.0
+    k = min(max(r * (1 - r) / v - 1, 0.0), 1e6) if v > 0 else 1e6
     posterior = (F.col("host_failed") + m * k) / (F.col("host_docs") + k)
     return hosts.select(F.col(host).alias("host_key"), "host_docs", "host_failed", (posterior > max_rate).alias("host_bad"))
 
@@ -151,8 +160,11 @@ stats AS (
 ),
 judged AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM stats),
 hosts AS (SELECT source, count(*) AS host_docs, CAST(sum(CAST(base_failed AS INT)) AS BIGINT) AS host_failed FROM judged GROUP BY source),
-moments AS (SELECT avg(host_failed / host_docs) AS m, var_pop(host_failed / host_docs) AS v FROM hosts),
-prior AS (SELECT m, CASE WHEN v > 0 THEN least(greatest(m * (1 - m) / v - 1, 0), 1e6) ELSE 1e6 END AS k FROM moments),
+moments AS (
+  SELECT sum(host_failed) / sum(host_docs) AS m, sum((host_docs - 1) * host_failed / host_docs) / nullif(sum(host_docs - 1), 0) AS r,
+    sum(host_failed * (host_failed - 1) / host_docs) / nullif(sum(host_docs - 1), 0) AS both_failed FROM hosts
+),
+prior AS (SELECT m, CASE WHEN both_failed - r * r > 0 THEN least(greatest(r * (1 - r) / (both_failed - r * r) - 1, 0), 1e6) ELSE 1e6 END AS k FROM moments),
 verdicts AS (SELECT source, host_docs, host_failed, (host_failed + m * k) / (host_docs + k) > 0.5 AS bad FROM hosts, prior)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, host_docs, host_failed,
   NOT base_failed AND NOT bad AS kept

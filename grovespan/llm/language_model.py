@@ -81,11 +81,12 @@ def unpack_sorted(data: bytes, n: int) -> np.ndarray:
 
 
 def pack_small(a: np.ndarray) -> bytes:
-    return zlib.compress(_planes(a.astype(np.uint32)), 1)
+    """Numbers that are mostly small; counts may use all 64 bits, planes of zeros cost nothing."""
+    return zlib.compress(_planes(a.astype(np.uint64)), 1)
 
 
 def unpack_small(data: bytes, n: int) -> np.ndarray:
-    return _unplanes(zlib.decompress(data), n, np.uint32)
+    return _unplanes(zlib.decompress(data), n, np.uint64).astype(np.int64)
 
 
 def _mixed(h: np.ndarray) -> np.ndarray:
@@ -169,12 +170,12 @@ def corpus_counts(packed: DataFrame) -> DataFrame:
     def add_up(group: pa.Table) -> pa.Table:
         sizes = group.column("n").to_pylist()
         hashes = np.concatenate([unpack_sorted(x, n) for x, n in zip(group.column("hashes").to_pylist(), sizes)])
-        counts = np.concatenate([unpack_small(x, n) for x, n in zip(group.column("counts").to_pylist(), sizes)]).astype(np.int64)
+        counts = np.concatenate([unpack_small(x, n) for x, n in zip(group.column("counts").to_pylist(), sizes)])
         by_hash = np.argsort(hashes, kind="stable")
         first = np.flatnonzero(np.r_[True, np.diff(hashes[by_hash]) != 0])
         totals = np.add.reduceat(counts[by_hash], first)
-        answer = np.empty(len(hashes), dtype=np.uint32)
-        answer[by_hash] = np.minimum(np.repeat(totals, np.diff(np.r_[first, len(hashes)])), 0xFFFFFFFF)
+        answer = np.empty(len(hashes), dtype=np.int64)
+        answer[by_hash] = np.repeat(totals, np.diff(np.r_[first, len(hashes)]))
         ends = np.cumsum(sizes)
         made = [pack_small(answer[e - n : e]) for e, n in zip(ends, sizes)]
         return group.select(["chunk", "ngram_order", "hash_range", "n"]).append_column("counts", pa.array(made, pa.binary()))
@@ -249,7 +250,7 @@ def backoff_scores(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         totals = {}
         for k in range(1, order + 1):
             mine = sorted((r, n, c) for o, r, n, c in zip(lists["ngram_order"], lists["hash_range"], lists["n"], lists["counts"]) if o == k)
-            totals[k] = np.concatenate([np.zeros(0, dtype=np.int64), *[unpack_small(c, n).astype(np.int64) for _, n, c in mine]])
+            totals[k] = np.concatenate([np.zeros(0, dtype=np.int64), *[unpack_small(c, n) for _, n, c in mine]])
         sums, hits = score_chunk(lengths, words, totals, order, alpha, min_count)
         return pa.table({"doc_id": pa.array(docs, pa.int64()), "n_words": pa.array(lengths), "hits": pa.array(hits.tolist(), pa.list_(pa.int64())), "partial_micro": pa.array(sums)})
 

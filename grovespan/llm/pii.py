@@ -6,16 +6,22 @@ Numbers and dates go through a keyed Feistel permutation within their own set of
 equal values stay equal in all documents and different values stay different:
 
 * card number: all digits but the last are permuted, the check digit is computed anew;
-* phone and social security number: the digits after the country code are permuted, separators stay;
+* phone (+44 20 7946 0958, 1 (555) 123-4567, 555-123-4567) and social security number: the digits after the country code are permuted, separators stay;
 * IPv4 address: the 32-bit number is permuted;
-* date (2020-01-31, 2020/01/31, 31.01.2020, 31/01/2020): the day's number in 1900 to 2100 is permuted, the layout stays;
-* account number (IBAN): the digits are permuted and the two check digits computed anew;
-* hexadecimal secret after token, secret, key or password: every digit block is permuted, 14 digits at a time, chained with its place;
+* date (2020-01-31, 2020/01/31, 31.01.2020, 31/01/2020): the day's number in 1900 to 2099 is permuted, the layout stays;
+* account number (IBAN, also in groups of four): the digits are permuted and the two check digits computed anew;
+* hexadecimal secret of 16 digits or more after token, secret, key or password: every digit block is permuted, 14 digits at a time, chained with its place;
 * access key (AKIA or ASIA and 16 letters or digits): the 16 are permuted as two numbers to base 36;
 * e-mail address: user and domain are replaced by keyed digests in the reserved domain example.invalid.
 
 Defined cases: a null text stays null and counts no replacement; empty and very long texts are
-handled whole (the pattern never backtracks over more than 64 characters); other columns stay as they are.
+handled whole (the pattern never backtracks over more than 64 characters); repeated rows get the
+same pseudonyms; an empty table gives an empty table; other columns stay as they are, and a name
+that the count would share with one of them gets a suffix.  A candidate that no pseudonym can be
+made for stays as it is: nothing is ever deleted.
+
+The key stands in the plan as a literal.  Where plans are logged, let spark.sql.redaction.string.regex
+match it.
 """
 
 from __future__ import annotations
@@ -29,17 +35,17 @@ from .common import fresh, table
 EMAIL = r"(?<![A-Za-z0-9._%+\-])[A-Za-z0-9._%+\-]{1,64}+@[A-Za-z0-9\-]{1,63}+(?:\.[A-Za-z0-9\-]{1,63}+){1,8}"
 IPV4 = r"(?<![\d.])\d{1,3}\.\d{1,3}\.\d{1,3}\.\d{1,3}(?!\d|\.\d)"
 DATE = r"(?<![\d.\-/])(?:(?:19|20)\d\d-\d\d-\d\d|(?:19|20)\d\d/\d\d/\d\d|\d\d\.\d\d\.(?:19|20)\d\d|\d\d/\d\d/(?:19|20)\d\d)(?![\d\-/]|\.\d)"
-PHONE = r"(?<![\d+])\+?\d{1,3}[ .\-]?\(\d{3}\)[ .\-]?\d{3}[ .\-]\d{4}(?!\d)"
+PHONE = r"(?:(?<![\d+])\+?\d{1,3}[ .\-]?\(\d{3}\)[ .\-]?\d{3}[ .\-]\d{4}(?!\d)|(?<![\w+])\+\d(?:[ .\-]?\d){7,14}(?!\d)|(?<![\w+\-.])(?<!\d[ ])(?:\(\d{3}\) ?|\d{3}[ .\-])\d{3}[ .\-]\d{4}(?![\w\-]|[ .]\d))"
 SSN = r"(?<![\d\-])\d{3}-\d{2}-\d{4}(?![\d\-])"
 CARD = r"(?<![\d])\d(?:(?! (?:\d{3}-\d\d-\d{4}|\d{4}[-/]\d\d[-/]\d\d|\d\d[./]\d\d[./]\d{4})(?!\d))[ \-]?\d){12,18}(?!\d)"
-IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}[A-Z0-9]{11,30}(?![A-Za-z0-9])"
-SECRET = r"(?<![A-Za-z0-9])(?i:token|secret|key|password)(?: ?[=:] ?)[\"']?[0-9A-Fa-f]{16,128}+(?![0-9A-Za-z])"
+IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?:[A-Z0-9]{11,30}|(?: [A-Z0-9]{4}){2,7}(?: [A-Z0-9]{1,3})?)(?![A-Za-z0-9])"
+SECRET = r"(?<![A-Za-z0-9])(?i:token|secret|key|password)(?: ?[=:] ?)[\"']?[0-9A-Fa-f]{16,}+(?![0-9A-Za-z])"
 ACCESS_KEY = r"(?<![A-Za-z0-9])A[KS]IA[A-Z0-9]{16}(?![A-Za-z0-9])"
 PATTERN = "|".join([EMAIL, IPV4, DATE, PHONE, SSN, CARD, IBAN, ACCESS_KEY, SECRET])
 KINDS = {"email": EMAIL, "ipv4": IPV4, "date": DATE, "phone": PHONE, "ssn": SSN, "card": CARD, "iban": IBAN, "access_key": ACCESS_KEY, "secret": SECRET}
 ROUNDS = 8
-#: Days from 1900-01-01 that dates are permuted in: 270 x 271 of them, to 2100-05-02.
-DAY_RADIX = (270, 271)
+#: Days from 1900-01-01 that dates are permuted in: 17 x 4297 of them, to 2099-12-31, which the pattern knows.
+DAY_RADIX = (17, 4297)
 FIRST_DAY = "1900-01-01"
 
 
@@ -129,7 +135,7 @@ def card(key: str, m: Column) -> Column:
 
 
 def phone(key: str, m: Column) -> Column:
-    head = F.regexp_extract(m, r"^\+?\d{1,3}[ .\-]?", 0)
+    head = F.regexp_extract(m, r"^(?:\+\d{1,3}[ .\-]?|\d{1,3}[ .\-]?(?=\())", 0)
     rest = F.substring(m, F.length(head) + 1, F.length(m))
     return F.concat(head, refilled(rest, permuted_digits(key, "phone", only_digits(rest))))
 
@@ -173,7 +179,15 @@ def iban_rest(x: Column) -> Column:
     return F.aggregate(F.split(x, ""), F.lit(0).cast("long"), lambda acc, c: F.concat(acc.cast("string"), value(c)).cast("long") % 97)
 
 
-def iban(key: str, m: Column) -> Column:
+def iban(key: str, given: Column) -> Column:
+    def whole(m: Column) -> Column:
+        # Letters and spaces stay, so the new digits go where the old ones stood.
+        return refilled(given, only_digits(plain_iban(key, m)))
+
+    return let(F.replace(given, F.lit(" "), F.lit("")), whole)
+
+
+def plain_iban(key: str, m: Column) -> Column:
     country, account = F.substring(m, F.lit(1), F.lit(2)), F.substring(m, F.lit(5), F.length(m))
     valid = iban_rest(F.concat(account, F.substring(m, F.lit(1), F.lit(4)))) == 1
 
@@ -190,8 +204,7 @@ def secret(key: str, m: Column) -> Column:
     upper = digits == F.upper(digits)
     low = F.lower(digits)
 
-    def block(i: Column) -> Column:
-        part = F.substring(low, i * 14 + 1, F.lit(14))
+    def block(part: Column, i: Column) -> Column:
         n = F.length(part)
         a = F.floor(n / 2).cast("int")
         number = lambda s: F.coalesce(F.conv(F.when(s == "", "0").otherwise(s), 16, 10).cast("long"), F.lit(0).cast("long"))
@@ -201,7 +214,7 @@ def secret(key: str, m: Column) -> Column:
         mixed = feistel(key, kind, l, r, power(a), power(n - a))
         return let(mixed, lambda x: F.concat(F.when(a > 0, F.lpad(F.lower(F.hex(x["l"])), a, "0")).otherwise(""), F.lpad(F.lower(F.hex(x["r"])), n - a, "0")))
 
-    blocks = F.transform(F.sequence(F.lit(0), F.floor((F.length(digits) - 1) / 14).cast("int")), block)
+    blocks = F.transform(F.regexp_extract_all(low, F.lit(".{1,14}"), F.lit(0)), block)
     return let(F.concat_ws("", blocks), lambda x: F.concat(head, F.when(upper, F.upper(x)).otherwise(x)))
 
 
@@ -225,10 +238,10 @@ def pseudonym(key: str, m: Column) -> Column:
         F.when(m.contains("@"), email(key, m))
         .when(m.rlike(r"^(?:\d{1,3}\.){3}\d{1,3}$"), ipv4(key, m))
         .when(m.rlike(r"^(?:\d{4}([-/])\d\d\1\d\d|\d\d([./])\d\d\2\d{4})$"), date(key, m))
-        .when(m.contains("("), phone(key, m))
+        .when(m.rlike(r"^\+|\(|^\d{3}[ .\-]\d{3}[ .\-]\d{4}$"), phone(key, m))
         .when(m.rlike(r"^\d{3}-\d{2}-\d{4}$"), refilled(m, permuted_digits(key, "ssn", only_digits(m))))
         .when(m.rlike(r"^\d[\d \-]*$"), card(key, m))
-        .when(m.rlike(r"^[A-Z]{2}\d{2}[A-Z0-9]+$"), iban(key, m))
+        .when(m.rlike(r"^[A-Z]{2}\d{2}[A-Z0-9 ]+$"), iban(key, m))
         .when(m.rlike(r"^A[KS]IA[A-Z0-9]{16}$"), access_key(key, m))
         .otherwise(secret(key, m))
     )
@@ -241,7 +254,7 @@ def pseudonymise(df: DataFrame, key: str, text_col: str = "text") -> tuple[DataF
     text = F.col(text_col)
     step = df.withColumn(found, F.when(text.rlike("[0-9@=:]|A[KS]IA"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0))).otherwise(F.array().cast("array<string>")))
     some = F.size(found) > 0
-    step = step.withColumn(put, F.when(some, F.transform(found, lambda m: pseudonym(key, m))).otherwise(F.col(found)))
+    step = step.withColumn(put, F.when(some, F.transform(found, lambda m: F.coalesce(pseudonym(key, m), m))).otherwise(F.col(found)))
     step = step.withColumn(gaps, F.when(some, F.split(text, PATTERN, -1)))
     joined = F.concat_ws("", F.flatten(F.zip_with(F.col(gaps), F.col(put), lambda g, p: F.array(g, F.coalesce(p, F.lit(""))))))
     step = step.withColumn(count, F.coalesce(F.size(F.filter(F.zip_with(found, put, lambda a, b: a != b), lambda x: x)), F.lit(0)).cast("long"))

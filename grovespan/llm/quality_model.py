@@ -6,11 +6,14 @@ into arrays (statistic, border, children, value), and a batch of documents walks
 with whole-array steps.
 
 The model is fitted on at most `max_rows` labelled documents (20,000 by default), those whose
-hashed id comes first; everything else covers all documents.
-
-Defined cases: null and empty texts have statistics of zero and get a score like any other;
-labels that are null, or whose document is missing, are not learnt from; with no label at all
-the score is 0.5, with labels of one class that class's share.
+hashed id comes first; everything else covers all documents.  No more rows than that reach the
+driver, however often an id is repeated.
+
+Defined cases: null and empty texts have statistics of zero and get a score like any other, very
+long ones are read whole; labels that are null, or whose document is missing, are not learnt from;
+of several labels of an id the greatest counts, of several documents of an id the least text;
+repeated rows are all scored; with no label at all the score is 0.5, with labels of one class that
+class's share; an empty table gives no rows; columns that are not asked for are not read.
 """
 
 from __future__ import annotations
@@ -164,7 +167,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, id_col: str, t
     usable = labels.where(F.col(id_col).isNotNull() & F.col(label).isNotNull() & ~held_out(id_col)).select(F.col(id_col).alias("label_id"), F.col(label).cast("double").alias("y"))
     usable = usable.groupBy("label_id").agg(F.max("y").alias("y"))
     sample = usable.orderBy(F.xxhash64("label_id"), "label_id").limit(max_rows)
-    joined = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text")).join(F.broadcast(sample), F.col("doc") == F.col("label_id")).select("y", "text")
+    joined = docs.select(F.col(id_col).alias("doc"), F.col(text_col).alias("text")).join(F.broadcast(sample), F.col("doc") == F.col("label_id"))
+    joined = joined.groupBy("label_id", "y").agg(F.min(F.coalesce(F.col("text").cast("binary"), F.lit(b""))).alias("text"))
     rows = scored(joined, "text", ["y"], None).toPandas()
     if not len(rows):
         return np.zeros((0, len(FEATURES))), np.zeros(0)

@@ -1,24 +1,31 @@
 """WARC responses, and the metadata and plain-text conversion records derived from them.
 
 Every derived record refers to its response by id and carries on the response's target, date
-and payload digest; the metadata record also holds the response's HTTP headers, title and links.
-Ids are made from what a record holds, so the same input always gives the same records.
+and payload digest; the metadata record also holds the response's HTTP headers, whether the
+payload agrees with its digest, title and links.  Ids are made from what a record holds, so the
+same input always gives the same records.
 
-Files are written and read through Spark's own writers and readers, so any store will do.
+Files are written and read through Spark's own writers and readers, so any store will do; a
+file's gzip members are unpacked piece by piece and its records handed on one by one.
 
 Defined cases: a null page is an empty payload (its conversion is an empty text, both records
 still come); a null url leaves the target out; an answer that is no text/html or text/plain gets
-metadata and an empty conversion; broken markup is read to its end; repeated pages give repeated records.
+metadata and an empty conversion; broken markup is read to its end, in time linear in its length
+however long; bytes that are no text in the charset stated (utf-8 if none or an unknown one is)
+become replacement characters; chunked and gzip or deflate bodies are decoded first, and stay as
+they are where that fails; repeated pages give repeated records; an empty table gives no rows;
+columns that are not asked for are not read, so their names can't clash.
 """
 
 from __future__ import annotations
 
 import base64
-import gzip
+import codecs
 import hashlib
 import html
 import re
-from collections.abc import Iterator
+import zlib
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -28,16 +35,22 @@ from .common import table
 
 VERSION = "WARC/1.1"
 #: Elements whose content is no text, and those that end a line.
-HIDDEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template)\b[^>]*>.*?(?:</\1\s*>|\Z)|<!doctype[^>]*>", re.S | re.I)
-BREAKS = re.compile(r"</?(?:p|div|br|hr|h[1-6]|li|ul|ol|dl|dt|dd|table|tr|article|section|header|footer|nav|aside|main|body|html|head|title|blockquote|pre|form|figure|figcaption)\b[^>]*>", re.I)
-TAG = re.compile(r"</?[A-Za-z][^>]*>?")
-SPACES = re.compile(r"[ \t\r\f\v ]+")
+#: A tag ends at the next angle bracket of either kind, so that no scan runs over another tag.
+HIDDEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template)\b[^<>]*>.*?(?:</\1\s*>|\Z)|<!doctype[^<>]*>", re.S | re.I)
+BREAKS = re.compile(r"</?(?:p|div|br|hr|h[1-6]|li|ul|ol|dl|dt|dd|table|tr|article|section|header|footer|nav|aside|main|body|html|head|title|blockquote|pre|form|figure|figcaption)\b[^<>]*>", re.I)
+TAG = re.compile(r"</?[A-Za-z][^<>]*>?")
+SPACES = re.compile(r"[ \t\r\f\v ]+")
 LINES = re.compile(r" ?\n[ \n]*")
-TITLE = re.compile(r"<title[^>]*>(.*?)(?:</title\s*>|\Z)", re.S | re.I)
-LINK = re.compile(r"<a\b[^>]*?\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
-LANG = re.compile(r"<html\b[^>]*?\blang\s*=\s*[\"']?([A-Za-z\-]+)", re.I)
-
-RESPONSE_SCHEMA = "page_id long, record_id string, target_uri string, warc_date string, http_head string, payload string, payload_digest string"
+TITLE = re.compile(r"<title\b[^<>]*>(.*?)(?:</title\s*>|\Z)", re.S | re.I)
+ANCHOR = re.compile(r"<a\b[^<>]*", re.I)
+HREF = re.compile(r"\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
+ROOT = re.compile(r"<html\b[^<>]*", re.I)
+LANG = re.compile(r"\blang\s*=\s*[\"']?([A-Za-z\-]+)", re.I)
+CHARSET = re.compile(r"charset\s*=\s*[\"']?([A-Za-z0-9_.:\-]+)", re.I)
+_DIGESTS = {"sha1": 20, "sha256": 32, "md5": 16}
+_PIECE = 1 << 20
+
+RESPONSE_SCHEMA = "page_id long, record_id string, target_uri string, warc_date string, http_head string, payload binary, payload_digest string"
 DERIVED_SCHEMA = (
     "page_id long, warc_type string, record_id string, refers_to string, target_uri string, warc_date string, "
     "content_type string, content_length long, block_digest string, source_payload_digest string, block string"
@@ -48,6 +61,16 @@ def digest(data: bytes) -> str:
     return "sha1:" + base64.b32encode(hashlib.sha1(data).digest()).decode()
 
 
+def digest_agrees(data: bytes, stated: str | None) -> bool | None:
+    """Whether data has the digest stated (base 32 or hexadecimal); None where none or an unknown kind is stated."""
+    kind, _, value = (stated or "").partition(":")
+    size = _DIGESTS.get(kind.lower())
+    if size is None or not value:
+        return None
+    found = hashlib.new(kind.lower(), data).digest()
+    return value.lower() == found.hex() if len(value) == 2 * size else value.upper().rstrip("=") == base64.b32encode(found).decode().rstrip("=")
+
+
 def record_id(*parts: str) -> str:
     h = hashlib.sha256("\n".join(parts).encode()).hexdigest()
     return f"<urn:uuid:{h[:8]}-{h[8:12]}-5{h[13:16]}-{'89ab'[int(h[16], 16) % 4]}{h[17:20]}-{h[20:32]}>"
@@ -80,27 +103,72 @@ def responses(pages: DataFrame, page_id: str = "page_id", url: str = "url", mark
                 data = page.encode()
                 found = digest(data)
                 head = http_head([("Content-Type", "text/html; charset=utf-8"), ("Content-Length", str(len(data)))])
-                rows.append((key, record_id("response", str(key), target or "", found), target, warc_date, head, page, found))
+                rows.append((key, record_id("response", str(key), target or "", found), target, warc_date, head, data, found))
             cols = list(zip(*rows)) if rows else [[]] * 7
-            kinds = [pa.int64(), *[pa.string()] * 6]
+            kinds = [pa.int64(), *[pa.string()] * 4, pa.binary(), pa.string()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=[x.split()[0] for x in RESPONSE_SCHEMA.split(", ")])
 
     return pages.select(F.col(page_id).cast("long"), F.col(url), F.col(markup)).mapInArrow(run, RESPONSE_SCHEMA)
 
 
+def unchunked(data: bytes) -> bytes:
+    """The body of a chunked transfer, or the data themselves where they are none."""
+    parts, at = [], 0
+    while True:
+        end = data.find(b"\r\n", at)
+        size = data[at:end].split(b";")[0].strip() if end >= 0 else b""
+        if not re.fullmatch(rb"[0-9A-Fa-f]{1,15}", size):
+            return data
+        n = int(size, 16)
+        if n == 0:
+            return b"".join(parts)
+        parts.append(data[end + 2 : end + 2 + n])
+        at = end + 2 + n + 2
+
+
+def body_text(fields: dict[str, str], data: bytes) -> str:
+    """The payload as text: transfer and content coding undone, read by its charset."""
+    if "chunked" in fields.get("transfer-encoding", "").lower():
+        data = unchunked(data)
+    for coding in reversed([c.strip().lower() for c in fields.get("content-encoding", "").split(",")]):
+        for window in {"gzip": (31,), "x-gzip": (31,), "deflate": (15, -15)}.get(coding, ()):
+            try:
+                data = zlib.decompressobj(window).decompress(data)
+                break
+            except zlib.error:
+                continue
+    named = CHARSET.search(fields.get("content-type", "")) or CHARSET.search(data[:1024].decode("ascii", "replace"))
+    try:
+        charset = codecs.lookup(named[1] if named else "utf-8")
+        return data.decode(charset.name, "replace")
+    except (LookupError, ValueError):
+        return data.decode("utf-8", "replace")
+
+
+def links(markup: str) -> Iterator[str]:
+    for tag in ANCHOR.finditer(markup):
+        if found := HREF.search(tag[0]):
+            yield html.unescape(next(filter(None, found.groups()), "")).replace("\r", " ").replace("\n", " ")
+
+
 def derived(row: dict) -> list[tuple]:
     """The metadata and the conversion record of a response."""
-    head, payload = row["http_head"] or "", row["payload"] or ""
+    head, data = row["http_head"] or "", row["payload"] or b""
     fields = head_fields(head)
-    kind = next((v for k, v in fields if k.lower() == "content-type"), "")
-    is_html, is_text = "html" in kind.lower(), kind.lower().startswith("text/plain")
-    text = plain_text(payload) if is_html else payload if is_text else ""
+    known = {k.lower(): v for k, v in fields}
+    kind = known.get("content-type", "").lower()
+    is_html, is_text = "html" in kind, kind.startswith("text/plain")
+    payload = body_text(known, data) if is_html or is_text else ""
+    text = plain_text(payload) if is_html else payload
     lines = [("source-status", head.split("\r\n")[0])] + [(f"source-{k.lower()}", v) for k, v in fields]
+    agrees = digest_agrees(data, row["payload_digest"])
+    lines.append(("source-digest-check", "none" if agrees is None else "agrees" if agrees else "differs"))
     if is_html:
-        title, lang = TITLE.search(payload), LANG.search(payload)
+        title, root = TITLE.search(payload), ROOT.search(payload)
+        lang = LANG.search(root[0]) if root else None
         lines += [("title", SPACES.sub(" ", html.unescape(TAG.sub("", title[1])).replace("\n", " ")).strip())] if title else []
         lines += [("language", lang[1])] if lang else []
-        lines += [("outlink", html.unescape(next(filter(None, m.groups()), "")).replace("\r", " ").replace("\n", " ")) for m in LINK.finditer(payload)]
+        lines += [("outlink", x) for x in links(payload)]
     lines.append(("text-length", str(len(text))))
     out = []
     for warc_type, content_type, block in (("metadata", "application/warc-fields", "".join(f"{k}: {v}\r\n" for k, v in lines)), ("conversion", "text/plain; charset=utf-8", text)):
@@ -124,39 +192,89 @@ def derive(found: DataFrame) -> DataFrame:
     return found.select(*names).mapInArrow(run, DERIVED_SCHEMA)
 
 
-def record_text(df: DataFrame, response: bool = False) -> DataFrame:
-    """Each record as one text, head and block, without the empty lines that end it."""
+def record_bytes(df: DataFrame, response: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Columns `keep` and each record's bytes, head and block, without the empty lines that end it."""
     line = lambda name, value: F.when(value.isNotNull(), F.concat(F.lit(f"{name}: "), value.cast("string"), F.lit("\r\n"))).otherwise("")
     c = F.col
     if response:
-        block = F.concat("http_head", "payload")
+        block = F.concat(F.encode("http_head", "utf-8"), F.coalesce("payload", F.lit(b"")))
         lines = [line("WARC-Type", F.lit("response")), line("WARC-Record-ID", c("record_id")), line("WARC-Target-URI", c("target_uri")), line("WARC-Date", c("warc_date")), line("WARC-Payload-Digest", c("payload_digest")), line("Content-Type", F.lit("application/http; msgtype=response")), line("Content-Length", F.octet_length(block))]
     else:
-        block = c("block")
+        block = F.encode("block", "utf-8")
         lines = [line("WARC-Type", c("warc_type")), line("WARC-Record-ID", c("record_id")), line("WARC-Refers-To", c("refers_to")), line("WARC-Target-URI", c("target_uri")), line("WARC-Date", c("warc_date")), line("WARC-Block-Digest", c("block_digest")), line("WARC-Source-Payload-Digest", c("source_payload_digest")), line("Content-Type", c("content_type")), line("Content-Length", c("content_length"))]
-    return df.select(F.concat(F.lit(VERSION + "\r\n"), *lines, F.lit("\r\n"), block).alias("value"))
+    head = F.concat(F.lit(VERSION + "\r\n"), *lines, F.lit("\r\n"))
+    return df.select(*keep, F.concat(F.encode(head, "utf-8"), block).alias("value"))
 
 
 def write_warc(df: DataFrame, path: str, response: bool = False, compression: str = "gzip") -> None:
-    """Files of records, through Spark's text writer: a record is a line, and two line ends close it."""
-    record_text(df, response).write.option("lineSep", "\r\n\r\n").option("compression", compression).mode("overwrite").text(path)
+    """Files of records, through Spark's text writer: a record is a line, and two line ends close it.
 
+    The writer takes the bytes as they are, whether or not they are UTF-8.
+    """
+    record_bytes(df, response).select(F.col("value").cast("string")).write.option("lineSep", "\r\n\r\n").option("compression", compression).mode("overwrite").text(path)
 
-def records_of(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    """Head fields and block of each record in a file's bytes (gzip members are unpacked)."""
-    if data[:2] == b"\x1f\x8b":
-        data = gzip.decompress(data)
+
+def unpacked(data: bytes) -> Iterator[bytes]:
+    """A file's bytes piece by piece; gzip members one after the other."""
+    view = memoryview(data)
+    if data[:2] != b"\x1f\x8b":
+        yield from (bytes(view[k : k + _PIECE]) for k in range(0, len(data), _PIECE))
+        return
     at = 0
-    while (at := data.find(b"WARC/", at)) >= 0:
-        end = data.find(b"\r\n\r\n", at)
-        if end < 0:
-            raise ValueError("a record's head is cut off")
-        fields = dict(head_fields(data[at:end].decode("utf-8", "replace")))
+    while bytes(view[at : at + 2]) == b"\x1f\x8b":
+        member = zlib.decompressobj(31)
+        while not member.eof and at < len(data):
+            piece = view[at : at + _PIECE]
+            at += len(piece)
+            # What a member holds beyond a piece of output comes with the next call, also once its bytes are all read.
+            while not member.eof:
+                out = member.decompress(piece, _PIECE)
+                piece = member.unconsumed_tail
+                if not out and not piece:
+                    break
+                yield out
+            at -= len(member.unused_data)
+        if not member.eof:
+            raise ValueError("a gzip member is cut off")
+
+
+def records_of(pieces: Iterable[bytes]) -> Iterator[tuple[dict[str, str], bytes]]:
+    """Head fields and block of each record; no more than a record and a piece are held."""
+    held, source = bytearray(), iter(pieces)
+
+    def more() -> bool:
+        piece = next(source, None)
+        held.extend(piece or b"")
+        return piece is not None
+
+    while True:
+        while (at := held.find(b"WARC/")) < 0:
+            del held[: max(0, len(held) - 4)]
+            if not more():
+                return
+        del held[:at]
+        seen = 0
+        while (end := held.find(b"\r\n\r\n", max(0, seen - 3))) < 0:
+            seen = len(held)
+            if not more():
+                raise ValueError("a record's head is cut off")
+        fields = dict(head_fields(held[:end].decode("utf-8", "replace")))
         size = int(next((v for k, v in fields.items() if k.lower() == "content-length"), 0))
-        if end + 4 + size > len(data):
-            raise ValueError("a record's block is cut off")
-        yield fields, data[end + 4 : end + 4 + size]
-        at = end + 4 + size
+        while len(held) < end + 4 + size:
+            if not more():
+                raise ValueError("a record's block is cut off")
+        yield fields, bytes(held[end + 4 : end + 4 + size])
+        del held[: end + 4 + size]
+
+
+def response_row(fields: dict[str, str], block: bytes) -> dict:
+    """What RESPONSE_SCHEMA holds of a response record, without the page's id."""
+    cut_at = block.find(b"\r\n\r\n")
+    cut_at = cut_at + 4 if cut_at >= 0 else 0
+    return {
+        "record_id": fields.get("WARC-Record-ID"), "target_uri": fields.get("WARC-Target-URI"), "warc_date": fields.get("WARC-Date"),
+        "http_head": block[:cut_at].decode("utf-8", "replace"), "payload": block[cut_at:], "payload_digest": fields.get("WARC-Payload-Digest"),
+    }
 
 
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
@@ -168,7 +286,7 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
         for batch in batches:
             for file, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 rows = []
-                for fields, block in records_of(data or b""):
+                for fields, block in records_of(unpacked(data or b"")):
                     rows.append({"file": file, "record_id": fields.get("WARC-Record-ID"), "warc_type": fields.get("WARC-Type"), "refers_to": fields.get("WARC-Refers-To"), "target_uri": fields.get("WARC-Target-URI"), "headers": list(fields.items()), "block": block})
                     if len(rows) == 256:
                         yield pa.RecordBatch.from_pylist(rows, schema=kinds)
@@ -179,15 +297,45 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.format("binaryFile").load(path).select(F.col("path").alias("file"), "content").mapInArrow(run, schema)
 
 
+def _response_batches(rows: Iterator[dict]) -> Iterator[pa.RecordBatch]:
+    names = [x.split()[0] for x in RESPONSE_SCHEMA.split(", ")]
+    kinds = pa.schema(list(zip(names, [pa.int64(), *[pa.string()] * 4, pa.binary(), pa.string()])))
+    part: list[dict] = []
+    for row in rows:
+        part.append(row)
+        if len(part) == 256:
+            yield pa.RecordBatch.from_pylist(part, schema=kinds)
+            part = []
+    if part:
+        yield pa.RecordBatch.from_pylist(part, schema=kinds)
+
+
 def responses_of(records: DataFrame) -> DataFrame:
     """Response records as read_warc gives them -> RESPONSE_SCHEMA, with the HTTP head parted from the payload."""
-    block = F.col("block").cast("string")
-    cut_at = F.locate("\r\n\r\n", block) + 3
-    return records.where(F.col("warc_type") == "response").select(
-        F.lit(None).cast("long").alias("page_id"), "record_id", "target_uri", F.col("headers")["WARC-Date"].alias("warc_date"),
-        F.substring(block, F.lit(1), cut_at).alias("http_head"), F.substring(block, cut_at + 1, F.length(block)).alias("payload"), F.col("headers")["WARC-Payload-Digest"].alias("payload_digest"),
-    )
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _response_batches(
+            {"page_id": None} | response_row(dict(head or ()), block or b"") for batch in batches for at in range(0, batch.num_rows, 256)
+            for head, block in zip(batch.column(0).slice(at, 256).to_pylist(), batch.column(1).slice(at, 256).to_pylist())
+        )
+
+    return records.where(F.col("warc_type") == "response").select("headers", "block").mapInArrow(run, RESPONSE_SCHEMA)
+
+
+def parsed_responses(records: DataFrame) -> DataFrame:
+    """(page_id, value) with the bytes of one or more WARC records in `value` -> RESPONSE_SCHEMA of the responses among them."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _response_batches(
+            {"page_id": key} | response_row(fields, block) for batch in batches for at in range(0, batch.num_rows, 256)
+            for key, data in zip(batch.column(0).slice(at, 256).to_pylist(), batch.column(1).slice(at, 256).to_pylist())
+            for fields, block in records_of(unpacked(data or b"")) if fields.get("WARC-Type") == "response"
+        )
+
+    return records.select("page_id", "value").mapInArrow(run, RESPONSE_SCHEMA)
 
 
 def op2_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return derive(responses(table(spark, sf_dir, "pages").select("page_id", "url", "html")))
+    """Each page as the bytes of a WARC response; these parsed, their digests checked, and both records derived."""
+    found = responses(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return derive(parsed_responses(record_bytes(found, response=True, keep=("page_id",))))

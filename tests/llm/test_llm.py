@@ -102,6 +102,96 @@ def test_warc_text_and_defined_cases(spark):
     assert "title: A & B\r\n" in meta and "outlink: /z?a=1&b\r\n" in meta and "language: de" in meta and "source-content-type: text/html" in meta
     assert out[2, "conversion"].block == "" and out[2, "metadata"].target_uri is None
     assert warc.derive(warc.responses(df)).count() == 8 and warc.derive(warc.responses(df.limit(0))).count() == 0
+    more = df.withColumn("block", F.lit(1)).withColumn("record_id", F.lit("x"))
+    assert warc.derive(warc.responses(more)).count() == 8
+
+
+def response(kind, data, more="", stated=None):
+    head = f"HTTP/1.1 200 OK\r\nContent-Type: {kind}\r\n{more}\r\n"
+    return {"page_id": 1, "record_id": "<urn:x>", "target_uri": "u", "warc_date": "d", "http_head": head, "payload": data, "payload_digest": stated}
+
+
+def test_warc_charsets_codings_and_digests():
+    import gzip
+    import zlib
+
+    page = "<title>caf\xe9</title>"
+    for kind, data, more in (
+        ("text/html; charset=iso-8859-1", page.encode("latin-1"), ""), ("text/html", b"<meta charset=latin-1>" + page.encode("latin-1"), ""), ("text/html", page.encode(), ""),
+        ("text/html; charset=no-such", page.encode(), ""), ("text/html", gzip.compress(page.encode()), "Content-Encoding: gzip\r\n"), ("text/html", zlib.compress(page.encode()), "Content-Encoding: deflate\r\n"),
+        ("text/html", b"5\r\n<titl\r\n" + b"%x;x=1\r\n" % (len(page.encode()) - 5) + page.encode()[5:] + b"\r\n0\r\n\r\n", "Transfer-Encoding: chunked\r\n"),
+    ):
+        meta, text = warc.derived(response(kind, data, more, warc.digest(data)))
+        assert text[-1] == "caf\xe9" and "title: caf\xe9\r\n" in meta[-1] and "source-digest-check: agrees\r\n" in meta[-1], kind
+    broken = warc.derived(response("text/html; charset=utf-8", b"caf\xe9", "", "sha1:AAAA"))
+    assert broken[1][-1] == "caf\ufffd" and "source-digest-check: differs" in broken[0][-1]
+    assert "source-digest-check: none" in warc.derived(response("image/png", b"\x89"))[0][-1] and warc.derived(response("image/png", b"\x89"))[1][-1] == ""
+    assert warc.digest_agrees(b"x", "sha256:" + hashlib.sha256(b"x").hexdigest()) and warc.digest_agrees(b"x", "md5:" + hashlib.md5(b"y").hexdigest()) is False
+    assert warc.unchunked(b"zz") == b"zz" and warc.derived(response("text/html", b"no gzip", "Content-Encoding: gzip\r\n"))[1][-1] == "no gzip"
+
+
+def test_warc_markup_takes_linear_time():
+    import time
+
+    for piece in ("<a ", "<title", "<script", "<html", "<!doctype", "<p", "<!--", "<a href='", "</title", "<a href=\"x\">", "href ", "&amp", " \n"):
+        began = time.time()
+        warc.derived(response("text/html", (piece * (1_000_000 // len(piece))).encode()))
+        assert time.time() - began < 8, piece
+
+
+def test_warc_records_in_pieces(tmp_path):
+    import gzip
+
+    made = [f"WARC/1.1\r\nWARC-Record-ID: <{k}>\r\nContent-Length: {n}\r\n\r\n".encode() + b"WARC/x" * (n // 6) + b"y" * (n % 6) for k, n in enumerate((0, 5, 70_000, 2_500_000, 1))]
+    for data in (b"\r\n\r\n".join(made), gzip.compress(b"\r\n\r\n".join(made)), b"".join(gzip.compress(m + b"\r\n\r\n") for m in made)):
+        got = list(warc.records_of(warc.unpacked(data)))
+        assert [len(b) for _, b in got] == [0, 5, 70_000, 2_500_000, 1] and [f["WARC-Record-ID"] for f, _ in got] == [f"<{k}>" for k in range(5)]
+        for part in (1, 7):
+            small = b"\r\n\r\n".join(made[:2])
+            assert len(list(warc.records_of(small[k : k + part] for k in range(0, len(small), part)))) == 2
+        with pytest.raises((ValueError, EOFError)):
+            list(warc.records_of(warc.unpacked(data[:-3])))
+
+
+def test_op2_equals_an_independent_parser(spark, sf):
+    """Every page's text (without white space), title, links and digest, by the html.parser of Python."""
+    import base64
+    from html.parser import HTMLParser
+
+    class Page(HTMLParser):
+        def __init__(self):
+            super().__init__(convert_charrefs=True)
+            self.text, self.title, self.links, self.hidden, self.in_title = [], [], [], 0, False
+
+        def handle_starttag(self, tag, attrs):
+            self.hidden += tag in ("script", "style", "noscript", "template")
+            self.in_title = tag == "title"
+            self.links += [v for k, v in attrs if tag == "a" and k == "href"][:1]
+
+        def handle_endtag(self, tag):
+            self.hidden -= tag in ("script", "style", "noscript", "template") and self.hidden > 0
+            self.in_title = False
+
+        def handle_data(self, data):
+            if not self.hidden:
+                self.text.append(data)
+            if self.in_title:
+                self.title.append(data)
+
+    pages = {r.page_id: r for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
+    got = {(r.page_id, r.warc_type): r for r in warc.op2_warc_derivatives(spark, sf).collect()}
+    assert len(got) == 2 * len(pages) > 0
+    for key, page in pages.items():
+        want = Page()
+        want.feed(page.html or "")
+        want.close()
+        text, meta = got[key, "conversion"], got[key, "metadata"]
+        assert "".join(text.block.split()) == "".join("".join(want.text).split())
+        assert re.findall("outlink: (.*)\r\n", meta.block) == [x.replace("\n", " ") for x in want.links]
+        assert "".join("".join(want.title).split()) == "".join("".join(re.findall("title: (.*)\r\n", meta.block)[:1]).split())
+        stated = "sha1:" + base64.b32encode(hashlib.sha1((page.html or "").encode()).digest()).decode()
+        assert text.source_payload_digest == meta.source_payload_digest == stated and text.refers_to == meta.refers_to and "source-digest-check: agrees" in meta.block
+        assert text.block_digest == "sha1:" + base64.b32encode(hashlib.sha1(text.block.encode()).digest()).decode() and text.content_length == len(text.block.encode())
 
 
 # --- 3: chat
@@ -170,12 +260,19 @@ def test_backoff_equals_plain_counts(odd, none):
     assert language_model.backoff_scores(none).count() == 0
 
 
+def test_counts_beyond_32_bits(spark):
+    """What two chunks send of one n-gram is added up in 64 bits."""
+    one = lambda chunk, n: (chunk, 1, 0, 1, language_model.pack_sorted(np.array([7], dtype=np.uint64)), language_model.pack_small(np.array([n])))
+    packed = spark.createDataFrame([one(1, 4_000_000_000), one(2, 5_000_000_000_000)], language_model.PACKED)
+    assert [language_model.unpack_small(bytes(r.counts), 1).tolist() for r in language_model.corpus_counts(packed).collect()] == [[5_004_000_000_000]] * 2
+
+
 def test_packed_numbers_unpack():
     rng = np.random.default_rng(1)
     for n in (0, 1, 5, 1000):
         a = np.sort(rng.integers(0, 2**63, n, dtype=np.uint64)) * np.uint64(2)
         assert (language_model.unpack_sorted(language_model.pack_sorted(a), n) == a).all()
-        b = rng.integers(0, 2**20, n).astype(np.uint32)
+        b = rng.integers(0, 2**20, n) << int(rng.integers(0, 43))
         assert (language_model.unpack_small(language_model.pack_small(b), n) == b).all()
 
 
@@ -221,8 +318,8 @@ def test_pseudonyms_equal_plain_python(spark):
 
     def day(x):
         n = (x - datetime.date(1900, 1, 1)).days
-        l, r = plain_feistel("k", "date", n // 271, n % 271, 270, 271)  # noqa: E741
-        return datetime.date(1900, 1, 1) + datetime.timedelta(days=l * 271 + r)
+        l, r = plain_feistel("k", "date", n // 4297, n % 4297, 17, 4297)  # noqa: E741
+        return datetime.date(1900, 1, 1) + datetime.timedelta(days=l * 4297 + r)
 
     assert d == f"{day(datetime.date(2020, 2, 29)).isoformat()} {day(datetime.date(1999, 12, 31)).strftime('%d.%m.%Y')}"
     s = plain_digits("k", "ssn", "123456789")
@@ -240,6 +337,35 @@ def test_pseudonyms_leave_what_is_not_valid(spark):
     assert int("".join(str(int(ch, 36)) for ch in iban[4:] + iban[:4])) % 97 == 1
 
 
+def test_all_dates_are_permuted_within_their_format(spark):
+    days = spark.range(73_049).select(F.date_add(F.lit("1900-01-01").cast("date"), F.col("id").cast("int")).cast("string").alias("text"))
+    out, _ = pii.pseudonymise(days, "k")
+    assert days.agg(F.max("text")).first()[0] == "2099-12-31" and out.distinct().count() == 73_049 and out.join(days, "text", "left_semi").count() == 73_049
+
+
+def test_secrets_phones_and_accounts_of_more_forms(spark):
+    cases = ["key=" + "0aF" * 50, "key=" + "0123456789abcdef" * 6000, "+44 20 7946 0958", "555-123-4567", "(555) 123-4567", "+442079460958", "DE89 3704 0044 0532 0130 00", "GB82 WEST 1234 5698 7654 32 x"]
+    got = pseudonyms(spark, *cases)
+    assert all(n == 1 and a != t and len(a) == len(t) for (a, n), t in zip(got, cases)), got
+    assert all(re.sub(r"\d", "0", a) == re.sub(r"\d", "0", t) for (a, _), t in zip(got[2:], cases[2:]))
+    assert got[2][0].startswith("+44 ") and got[7][0].endswith(" x") and got[7][0][5:9] == "WEST"
+    for a, _ in got[6:]:
+        x = a.replace(" ", "").rstrip("x")
+        assert int("".join(str(int(ch, 36)) for ch in x[4:] + x[:4])) % 97 == 1
+    p = plain_digits("k", "phone", "5551234567")
+    assert got[3][0] == f"{p[:3]}-{p[3:6]}-{p[6:]}" and got[4][0] == f"({p[:3]}) {p[3:6]}-{p[6:]}"
+    same = ["1-800 apples", "555-123-45678", "v1.2.3", "+1 2", "2555-123-4567", "100 200 300", "0.555.123.4567", "AB12 CDEF GHIJ KLMN"]
+    assert pseudonyms(spark, *same) == [(t, 0) for t in same]
+
+
+def test_pseudonyms_defined_cases(spark, odd, none):
+    rows_ = [(1, "a@b.com", 5), (1, "a@b.com", 5), (None, None, None)]
+    out, count = pii.pseudonymise(spark.createDataFrame(rows_, "doc_id long, text string, n_replaced int"), "k")
+    got = out.collect()
+    assert count == "n_replaced_2" and [r[count] for r in got] == [1, 1, 0] and got[0].text == got[1].text != "a@b.com" and got[2].text is None
+    assert pii.pseudonymise(none, "k")[0].count() == 0 and pii.pseudonymise(odd, "k")[0].count() == odd.count()
+
+
 def test_access_keys_equal_plain_python(spark):
     body = "MD62HKU6VBLCCCCE"
     left, right = plain_feistel("k", "access_key", int(body[:8], 36), int(body[8:], 36), 36**8, 36**8)
@@ -365,6 +491,17 @@ def test_quality_model_defined_cases(spark, odd, none):
     assert rows(quality_model.scored(odd.limit(1), "text", ["doc_id"], empty), "score")[0][0] == pytest.approx(0.5)
 
 
+def test_no_more_rows_than_the_bound_reach_the_driver(spark):
+    docs = spark.range(2000).select(F.col("id").alias("doc_id"), F.concat(F.lit("text "), F.col("id").cast("string")).alias("text"))
+    often = spark.range(3000).select((F.col("id") % 4).alias("doc_id"), F.concat(F.lit("copy "), F.col("id").cast("string")).alias("text"))
+    labels = docs.select("doc_id", (F.col("doc_id") % 2).cast("int").alias("quality"))
+    labels = labels.union(labels.select("doc_id", (1 - F.col("quality")).alias("quality")).where("doc_id < 50"))
+    x, y = quality_model.training_rows(docs.union(often), labels, "quality", "doc_id", "text", 400)
+    assert len(x) == len(y) == 400
+    everything = quality_model.training_rows(docs.union(often), labels, "quality", "doc_id", "text", 5000)[1]
+    assert len(everything) == sum(1 for k in range(2000) if __import__("zlib").crc32(str(k).encode()) % 4 != 2)
+
+
 def test_flattened_trees_follow_the_splits():
     rng = np.random.default_rng(3)
     x = rng.normal(size=(2000, 4))
@@ -405,6 +542,23 @@ def test_host_rules(spark, odd, none):
     assert not out[0].kept and out[195].base_failed is False and out[195].kept is False and out[300].kept
 
 
+def test_small_hosts_are_drawn_to_the_mean(spark):
+    """200 hosts of one document, 20 % failing, and a clean host of 50 say nothing against a host for one failure."""
+    good = " ".join(f"w{k}" for k in range(30))
+    data = [(k, f"one{k}", "no" if k % 5 == 0 else good) for k in range(200)] + [(200 + k, "large", good) for k in range(50)]
+    data += [(300, "pair", "no"), (301, "pair", good)]
+    df = spark.createDataFrame(data, "doc_id long, source string, text string")
+    stats = host_rules.document_stats(df, "text", ["doc_id", "source"], {s: s for s in host_rules.STATS}).withColumn("failed", F.col("n_words") < 10)
+    assert host_rules.shrunk_hosts(stats, "source", "failed", 0.5).where("host_bad").count() == 0
+    assert {r.doc_id for r in host_rules.judge(df)[0].collect() if not r.kept} == {k for k in range(0, 200, 5)} | {300}
+
+
+def test_bytes_that_are_no_text(spark):
+    df = spark.createDataFrame([(1, b"caf\xe9 a", "s"), (2, b"\xff\xfe", "s")], "doc_id long, raw binary, source string").select("doc_id", F.col("raw").cast("string").alias("text"), "source")
+    got, names = host_rules.judge(df)
+    assert sorted(rows(got, "doc_id", "n_words", "word_chars")) == [(1, 2, 5), (2, 1, 2)]
+
+
 # --- 9: suffix dedup
 
 

@@ -6,6 +6,11 @@ from grovespan.llm import bpe, host_rules, pii
 from test_llm import plain_components, plain_print, plain_shingles, plain_stats
 
 
+def plain_shingles_of_words(text, n=5):
+    w = (text or "").encode().lower().split()
+    return {tuple(w[i : i + n]) for i in range(max(1, len(w) - n + 1))} if w else set()
+
+
 def test_pipeline_equals_plain_python(spark, sf):
     docs = {r.doc_id: r for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
     stats = {d: plain_stats(r.text) for d, r in docs.items()}
@@ -15,7 +20,24 @@ def test_pipeline_equals_plain_python(spark, sf):
     assert kept <= ok
     order = sorted(kept)
     classes = plain_components(order, [plain_print(docs[d].text) for d in order])
-    first = {d for d in order if classes[d] == d}
+    up = dict(classes)
+
+    def top(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    sets = {d: plain_shingles_of_words(docs[d].text) for d in order}
+    holders = {}
+    for d in order:
+        for g in sets[d]:
+            holders.setdefault(g, []).append(d)
+    pairs = {(a, b) for held in holders.values() for k, a in enumerate(held) for b in held[k + 1 :]}
+    for a, b in pairs:
+        if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]):
+            x, y = top(a), top(b)
+            up[max(x, y)] = min(x, y)
+    first = {d for d in order if top(d) == d}
     items = [plain_shingles(r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     clean = {d for d in first if not any(5 * len(plain_shingles(docs[d].text) & s) >= 4 * len(s) for s in items)}
     out = {r.doc_id: r for r in corpus_pipeline.run(spark, sf).collect()}
