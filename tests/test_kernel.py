@@ -40,6 +40,40 @@ def test_cursor_seeks_move_forward_and_include_the_place():
     assert c.seek_after(INF) and c.done and c.start == INF
 
 
+class Counting(list):
+    """A list that counts what is looked at in it."""
+
+    looks = 0
+
+    def __getitem__(self, k):
+        Counting.looks += 1
+        return super().__getitem__(k)
+
+
+def test_seeks_cost_what_they_inspect():
+    rng = random.Random(5)
+    for n in (1, 3, 4, 5, 16, 17, 300, 5000):
+        marks = sorted(rng.sample(range(4 * n), 2 * n))
+        rows = [(a, b, 1) for a, b in zip(marks[::2], marks[1::2])] if n % 2 else [(marks[k], marks[-1 - k], k + 1) for k in range(n)]
+        elements = ElementList(rows)
+        for levels in (elements.starts, elements.ends):
+            levels[:] = [Counting(x) for x in levels]
+        Counting.looks = 0
+        c = Cursor(elements, "x", PageMeter())
+        moves = scans = 0
+        while not c.done:
+            kind, x = rng.choice(["ancestor", "after", "next"]), (c.start + rng.choice([0, 1, 5, n])) if rng.random() < 0.9 else c.end
+            want = next((k for k in range(c.at, n) if (rows[k][1] >= x if kind == "ancestor" else rows[k][0] > x)), n) if kind != "next" else c.at + 1
+            scans += kind == "next" and c.at + 1 < n
+            {"ancestor": c.seek_ancestor, "after": c.seek_after}[kind](x) if kind != "next" else c.advance()
+            moves += 1
+            assert c.at == want
+        assert c.scanned == 1 + Counting.looks + scans
+    # A seek over 5,000 elements inspects a few entries on each of the levels.
+    c = Cursor(ElementList([(k, 20_000 - k, k) for k in range(5000)]), "x", PageMeter())
+    assert c.seek_after(4321) and c.at == 4322 and c.scanned < 60
+
+
 def test_page_meter_counts_reads_beyond_its_buffer():
     m = PageMeter(page_rows=2, buffer_pages=1)
     for p in (0, 1, 2, 0):
@@ -103,6 +137,20 @@ def test_all_kernels_agree_with_the_definition():
         assert parts == want
 
 
+def test_pages_are_bounded_by_input_and_output():
+    """With descendant edges only, the merge run reads each page of its lists once and writes no more than the paths it uses."""
+    for seed in range(400):
+        rng = random.Random(seed)
+        elements, q = random_tree(rng, 60), random_query(rng)
+        if any(s.axis == "/" for s in q.steps):
+            continue
+        rows = {s.name: [(a, b, lv) for a, b, lv, t in elements if t == s.tag] for s in q.steps}
+        r = MergeRun(q, {n: ElementList(x) for n, x in rows.items()}, page_rows=4).run()
+        lists = sum(-(-len(x) // 4) for x in rows.values())
+        assert r.pages_read <= lists and r.paths == r.paths_used
+        assert r.pages_written <= -(-r.paths // 4) + len(q.leaf_outputs())
+
+
 def test_what_ends_before_the_gate_never_satisfies_the_block():
     for seed in range(300):
         rng = random.Random(seed)
