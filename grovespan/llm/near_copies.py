@@ -6,7 +6,9 @@ on the shingle sets themselves, so none is made below the similarity.
 
 Pairs of one component need no test.  So that a large group of near copies costs no square of
 tests, members of a key are first tested against one pivot of that key, chosen anew for each
-key; then all pairs of a key that stand in different components are tested, without a limit.
+key.  What then still shares a key across components is joined exactly by its rarest shingles: of
+n shingles two texts that similar share one of the n - ceil(similarity * n) + 1 rarest of each.
+Texts that only a common passage makes alike share none of these, so they make no pairs.
 
 Defined cases: a text of fewer words than a shingle is one shingle; a text without words has
 no key (its fingerprint links it); texts are compared in lower case.
@@ -128,6 +130,30 @@ def _similar(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[p
         yield pa.RecordBatch.from_arrays([fp_a, fp_b], names=["a", "b"]).filter(pa.array(ok, type=pa.bool_()))
 
 
+def _exploded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(node, n, shingles) -> a row for each shingle."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            node, n, sets = batch.slice(at, 256).columns
+            grams = [np.frombuffer(s.as_buffer(), dtype=np.int64) for s in sets]
+            of = np.repeat(np.arange(len(grams)), [len(g) for g in grams])
+            yield pa.RecordBatch.from_arrays([node.take(pa.array(of)), n.take(pa.array(of)), pa.array(np.concatenate(grams))], names=["node", "n", "gram"])
+
+
+def rare_pairs(sets: DataFrame, members: DataFrame, similarity: float) -> DataFrame:
+    """Pairs (x, y) of members with different labels that share one of their rarest shingles and fit by size."""
+    grams = sets.select("node", "n", "shingles").mapInArrow(_exploded, "node long, n long, gram long")
+    held = grams.groupBy("gram").agg(F.count(F.lit(1)).alias("holders")).where("holders > 1")
+    # A shingle of one text alone is rarer than any other, and makes no pair.
+    shared = grams.join(held, "gram").groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("holders", "gram"))).alias("shared"))
+    need = F.col("n") - F.ceil(F.col("n") * similarity - 1e-9) + 1 - (F.col("n") - F.size("shared"))
+    rarest = shared.where(need > 0).select("node", F.explode(F.slice("shared", F.lit(1), need.cast("int"))["gram"]).alias("gram"))
+    named = cut(rarest.join(members, "node"))
+    right = named.select("gram", F.col("x").alias("y"), F.col("label").alias("y_label"))
+    fits = F.least("x.n", "y.n") >= F.lit(similarity) * F.greatest("x.n", "y.n") - 1e-9
+    return named.join(right, "gram").where((F.col("label") < F.col("y_label")) & fits).select("x", "y")
+
+
 def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similarity: float, shingle: int) -> DataFrame:
     """Edges (a, b) between fingerprints that, with `edges`, connect all texts of that similarity found.
 
@@ -174,7 +200,6 @@ def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similari
             pivot = open_rows.groupBy("key").agg(F.min(drawn).alias("pivot"))
             pairs = left.join(pivot, "key").where(F.col("label") != F.col("pivot.y_label")).select("x", "pivot.y")
         else:
-            right = open_rows.select("key", member.alias("y"), F.col("label").alias("y_label"))
-            pairs = left.join(right, "key").where(F.col("label") < F.col("y_label")).select("x", "y")
+            pairs = rare_pairs(sets.join(open_rows.select("node").distinct(), "node", "left_semi"), open_rows.select("node", member.alias("x"), "label").distinct(), similarity)
         edges = cut(edges.union(verified(pairs)))
     return edges
