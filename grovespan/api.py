@@ -9,6 +9,7 @@ from statistics import mean
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
+from .functions.values import passes
 from .kernel.engine import edge_distances, kernel_counters, kernel_twigs, only
 from .plans.bits import needs_child_text
 from .plans.decompose import binary_joins, split_match
@@ -180,24 +181,7 @@ def matches_markup(text: str, q: Twig) -> bool:
 
 def element_passes(row: tuple, s) -> bool:
     """A step's own test on a row of elements, as value_filter makes it for columns."""
-    import fnmatch
-    import re
-
-    if s.tag not in ("*", row[5]):
-        return False
-    if s.pred is None:
-        return True
-    op, want = s.pred.op, s.pred.value
-    several = op in ("in", "between")
-    number = all(isinstance(v, (int, float)) for v in want) if several else isinstance(want, (int, float))
-    have = row[8] if number else row[7]
-    if have is None:
-        return False
-    tests = {
-        "=": lambda: have == want, "!=": lambda: have != want, "<": lambda: have < want, "<=": lambda: have <= want, ">": lambda: have > want, ">=": lambda: have >= want,
-        "in": lambda: have in want, "between": lambda: want[0] <= have <= want[1], "like": lambda: fnmatch.fnmatchcase(have, want.replace("%", "*").replace("_", "?")), "rlike": lambda: re.search(want, have) is not None,
-    }
-    return tests[op]()
+    return s.tag in ("*", row[5]) and passes(s.pred, row[7], row[8])
 
 
 def register_sql(spark) -> None:

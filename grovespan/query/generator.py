@@ -3,23 +3,31 @@
 from __future__ import annotations
 
 import random
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from .tree import CHILD, AllOf, AnyOf, Node, Pred, Step, Twig
 
 
 @dataclass(frozen=True)
 class Guide:
-    """The tags under each tag, and for value leaves how a predicate of a given selectivity reads."""
+    """The tags under each tag, and for value leaves the values they take, about equally often, in order."""
 
     root: str
     children: dict[str, tuple[str, ...]]
+    values: dict[str, tuple] = field(default_factory=dict)
 
-    def is_leaf(self, tag: str) -> bool:
-        return not self.children.get(tag)
+    def test(self, tag: str, share: float) -> Pred | None:
+        """The test that lets about `share` of a leaf's elements through: the nearest number of its values, one at least."""
+        held = self.values.get(tag)
+        if not held:
+            return None
+        n = max(1, round(len(held) * share))
+        if isinstance(held[0], str):
+            return Pred("=", held[0]) if n == 1 else Pred("in", held[:n])
+        return Pred("<=", held[n - 1])
 
 
-#: Shares of elements that a predicate on the leaf `v` (1 to 1000) lets through.
+#: Shares of elements that the test of a value leaf lets through.
 SAME = (0.001, 0.005, 0.01, 0.05)
 VARIED = (0.001, 0.01, 0.05, 0.1)
 
@@ -35,47 +43,31 @@ def wirings(nodes: list[Node]) -> list[list[Node]]:
     return [nodes, [AnyOf((a, b, c))], *[[AnyOf(p), r] for p, r in pairs], *[[AnyOf((AllOf(p), r))] for p, r in pairs]]
 
 
-def random_twig(guide: Guide, seed: int, n_or: int, selectivity: float | str = 0.01, leaf: str = "v", most_steps: int = 12) -> Twig:
-    """A random walk from the root with exactly n_or ORs.
+def random_twig(guide: Guide, seed: int, n_or: int, selectivity: float | str = 0.01) -> Twig:
+    """A random walk from the root to value leaves with exactly n_or ORs.
 
-    At each tag one to three children are picked and wired at random; a walk goes on to a value
-    leaf.  Selectivity is one share for all predicates, or "vary": one drawn for each.
+    At each tag one to three children are picked and wired at random, and each leaf that is
+    reached gets a test.  Selectivity is one share for all tests, or "vary": one drawn for each.
     """
     rng = random.Random(f"{seed}/{n_or}/{selectivity}")
 
-    def bound() -> int:
-        share = rng.choice(VARIED) if selectivity == "vary" else float(selectivity)
-        return max(1, round(1000 * share))
-
-    def value_step(tag: str) -> Step:
-        return Step(tag, CHILD, Pred("<=", bound()) if tag == leaf else None)
-
-    def grow(tag: str, axis: str, depth: int) -> Step:
+    def grow(tag: str, axis: str) -> Step:
         kids = guide.children.get(tag, ())
         if not kids:
-            return value_step(tag)
-        # Inner tags come first, so that walks reach the leaf with the predicate.
-        inner = [k for k in kids if not guide.is_leaf(k)]
-        n = rng.choice((1, 1, 2, 3))
-        picked = rng.sample(kids, min(n, len(kids)))
-        if inner and not any(p in inner for p in picked) and leaf not in kids:
-            picked[0] = rng.choice(inner)
-        if leaf in kids and leaf not in picked:
-            picked[0] = leaf
-        nodes: list[Node] = [grow(k, CHILD, depth + 1) for k in picked]
-        return Step(tag, axis, None, tuple(rng.choice(wirings(nodes))))
+            return Step(tag, CHILD, guide.test(tag, rng.choice(VARIED) if selectivity == "vary" else float(selectivity)))
+        picked = rng.sample(kids, min(rng.choice((1, 1, 2, 3)), len(kids)))
+        return Step(tag, axis, None, tuple(rng.choice(wirings([grow(k, CHILD) for k in picked]))))
 
     for _ in range(100_000):
-        root = grow(guide.root, "//", 0)
-        q = Twig(root).simplify()
-        if q.n_or() == n_or and len(q.steps) <= most_steps and any(s.pred for s in q.steps):
+        q = Twig(grow(guide.root, "//")).simplify()
+        if q.n_or() == n_or:
             q.last_name = q.output_steps()[-1].name
             return q
     raise ValueError("the guide allows no such query")
 
 
-def query_set(guide: Guide, n_or: int, size: int, seed: int = 0, selectivity: float | str = 0.01, leaf: str = "v") -> list[Twig]:
-    return [random_twig(guide, seed * 1000 + k, n_or, selectivity, leaf) for k in range(size)]
+def query_set(guide: Guide, n_or: int, size: int, seed: int = 0, selectivity: float | str = 0.01) -> list[Twig]:
+    return [random_twig(guide, seed * 1000 + k, n_or, selectivity) for k in range(size)]
 
 
 def or_chain(k: int, bound: int = 10) -> Twig:

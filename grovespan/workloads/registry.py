@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 from ..api import match
 from ..functions.regions import validate_elements
-from ..kernel.engine import kernel_counters, kernel_twigs
+from ..kernel.engine import kernel_counters, kernel_experiment, kernel_twigs, ratio_table
 from ..operators import ops
-from ..plans.bits import FAR
+from ..plans.bits import FAR, gate_column, step_test
 from ..plans.decompose import split_match
 from ..plans.enumerate import join_child, join_descendant, twigs
 from ..plans.prune import candidates, guide, match_distance, tag_statistics, zone_map
@@ -48,9 +48,16 @@ VALUE_LINES = "//order[.//v<=10]//line[v<=10 or (flag='R' and qty<=5)]"
 METHOD_SUFFIX = {"merge": ("holistic_merge", "dataframe"), "index": ("holistic_index", "dataframe"), "split_merge": ("split_merge", "dataframe"), "split_index": ("split_index", "dataframe")}
 KERNEL_SUFFIX = {"cursor_merge": ("holistic_merge", "kernel"), "cursor_index": ("holistic_index", "kernel"), "cursor_split_merge": ("split_merge", "kernel"), "cursor_split_index": ("split_index", "kernel"), "binary": ("binary", "dataframe"), "naive": ("naive", "dataframe")}
 
-GUIDE = Guide("customer", {"customer": ("segment", "nation", "order"), "order": ("status", "priority", "line"), "line": ("qty", "flag", "disc", "v", "part", "supplier"), "part": ("brand", "size"), "supplier": ("snation",)})
+#: The values of the leaves; `v` alone has enough of them for the smallest selectivities, the others take the nearest share they have.
+LEAF_VALUES: dict[str, tuple] = {
+    "v": tuple(range(1, 1001)), "qty": tuple(range(1, 51)), "size": tuple(range(1, 51)), "disc": tuple(k / 100 for k in range(11)), "nation": tuple(range(25)), "snation": tuple(range(25)),
+    "segment": ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY"), "status": ("F", "O", "P"), "priority": ("1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"),
+    "flag": ("A", "N", "R"), "brand": tuple(f"Brand#{k}" for k in range(1, 26)),
+}
+GUIDE = Guide("customer", {"customer": ("segment", "nation", "order"), "order": ("status", "priority", "line"), "line": ("qty", "flag", "disc", "v", "part", "supplier"), "part": ("brand", "size"), "supplier": ("snation",)}, LEAF_VALUES)
 SELECTIVITIES: dict[str, float | str] = {"s01": 0.001, "s05": 0.005, "s1": 0.01, "s5": 0.05, "vary": "vary"}
-SET_SIZE = 3
+#: Queries of a set in a cell; the DataFrame plans of the cells' own queries and the ratios of all four methods take the first CELL_SIZE of them.
+SET_SIZE, CELL_SIZE = 10, 4
 
 
 def queries_of(n_or: int, cell: str, size: int = SET_SIZE) -> list[Twig]:
@@ -72,7 +79,7 @@ def counted(frames: list[DataFrame], label: str = "query_no") -> DataFrame:
 def cell_query(n_or: int, cell: str) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
         e = tree(spark, d, "customer_tree")
-        return counted([twigs(sweep(e, q), q, keys=False) for q in queries_of(n_or, cell)])
+        return counted([twigs(sweep(e, q), q, keys=False) for q in queries_of(n_or, cell, CELL_SIZE)])
 
     return run
 
@@ -165,9 +172,10 @@ def gate_thresholds(spark: SparkSession, d: str) -> DataFrame:
     """Per order the gate of `qty>=50 or (flag='R' and size<=5)` in ticks (-1: none) and whether it lies inside the order."""
     w = Window.partitionBy("doc_id").orderBy(F.col("start").desc()).rowsBetween(Window.unboundedPreceding, -1)
     e = tree(spark, d, "order_tree").where(F.col("tag").isin("order", "qty", "flag", "size"))
-    nx = lambda ok: F.coalesce(F.last(F.when(ok, F.col("start")), ignorenulls=True).over(w), F.lit(FAR))
-    marked = e.select("doc_id", "tag", "end", nx((F.col("tag") == "qty") & (F.col("num_value") >= 50)).alias("a"), nx((F.col("tag") == "flag") & (F.col("value") == "R")).alias("b"), nx((F.col("tag") == "size") & (F.col("num_value") <= 5)).alias("c"))
-    gate = F.least("a", F.greatest("b", "c"))
+    q = parse_twig("//order[.//qty>=50 or (.//flag='R' and .//size<=5)]")
+    nx = lambda c: F.coalesce(F.last(F.when(step_test(c, q), F.col("start")), ignorenulls=True).over(w), F.lit(FAR)).alias(c.name)
+    marked = e.select("doc_id", "tag", "end", *[nx(c) for c in q.step_children(q.root)])
+    gate = gate_column(q.root.children[0], lambda c: F.col(c.name))
     return marked.where("tag = 'order'").select(F.col("doc_id").alias("o_orderkey"), F.when(gate == FAR, -1).otherwise(gate).alias("gate"), (gate < F.col("end")).alias("holds"))
 
 
@@ -230,22 +238,36 @@ def shared_scan(spark: SparkSession, d: str) -> DataFrame:
     return split_match(tree(spark, d, "order_tree"), parse_twig(MIXED_LINES), "last", shared_scan=True).select("node_key").distinct()
 
 
+def experiments(spark: SparkSession, d: str) -> DataFrame:
+    """Of each query set and selectivity: what the four cursor methods scan, read and find, and the ratios between them."""
+    cells = {(f"QS{n}", c): queries_of(n, c, CELL_SIZE) for n in (1, 2, 3) for c in SELECTIVITIES}
+    return ratio_table(kernel_experiment(tree(spark, d, "customer_tree"), cells))
+
+
+def experiment_twigs(spark: SparkSession, d: str) -> DataFrame:
+    """Output twigs of each query of the first set by the two holistic cursor methods."""
+    cells = {("QS1", c): queries_of(1, c) for c in SELECTIVITIES}
+    found = kernel_experiment(tree(spark, d, "customer_tree"), cells, ("holistic_merge", "holistic_index"))
+    return found.select("method", "selectivity", "query_no", "n_out")
+
+
+def experiment_twigs_sql() -> str:
+    rows = [f"SELECT '{m}' AS method, '{c}' AS selectivity, {k} AS query_no, n AS n_out FROM (SELECT count(*) AS n {Compiler().outputs(q)[0]})" for c in SELECTIVITIES for k, q in enumerate(queries_of(1, c)) for m in ("holistic_merge", "holistic_index")]
+    return f"{VIEWS}\n" + "\nUNION ALL\n".join(rows)
+
+
 def table1(spark: SparkSession, d: str) -> DataFrame:
-    """Average number of output twigs for each query set and selectivity."""
-    e = tree(spark, d, "customer_tree")
-    out = None
-    for n_or in (1, 2, 3):
-        for cell in SELECTIVITIES:
-            row = counted([twigs(sweep(e, q), q, keys=False) for q in queries_of(n_or, cell, 2)]).agg(F.avg("n").alias("avg_twigs")).select(F.lit(f"QS{n_or}").alias("query_set"), F.lit(cell).alias("selectivity"), "avg_twigs")
-            out = row if out is None else out.unionByName(row)
-    return out
+    """Average number of output twigs for each query set and selectivity, over all queries of the set, in one pass."""
+    cells = {(f"QS{n}", c): queries_of(n, c) for n in (1, 2, 3) for c in SELECTIVITIES}
+    found = kernel_experiment(tree(spark, d, "customer_tree"), cells, ("holistic_index",))
+    return found.groupBy("query_set", "selectivity").agg(F.avg("n_out").alias("avg_twigs"))
 
 
 def table1_sql() -> str:
     parts = []
     for n_or in (1, 2, 3):
         for cell in SELECTIVITIES:
-            counts = " UNION ALL ".join(f"SELECT count(*) AS n {Compiler().outputs(q)[0]}" for q in queries_of(n_or, cell, 2))
+            counts = " UNION ALL ".join(f"SELECT count(*) AS n {Compiler().outputs(q)[0]}" for q in queries_of(n_or, cell))
             parts.append(f"SELECT 'QS{n_or}' AS query_set, '{cell}' AS selectivity, avg(n) AS avg_twigs FROM ({counts})")
     return f"{VIEWS}\n" + "\nUNION ALL\n".join(parts)
 
@@ -336,10 +358,21 @@ def doc_lines(spark: SparkSession, d: str) -> DataFrame:
     return doc_tree(spark, d, words=False).where(F.col("tag").isin("document", "line")).selectExpr(*NODE_COLUMNS)
 
 
+def doc_words(spark: SparkSession, d: str) -> DataFrame:
+    """All elements of the document tree, sentences and words included."""
+    from ..sources.trees import doc_tree
+
+    return doc_tree(spark, d, words=True).selectExpr(*NODE_COLUMNS)
+
+
+#: The trees whose region codes are validated.
+VALIDATED = ("order_tree", "customer_tree", "market_tree", "page_tree", "conv_tree", "visit_tree")
+
+
 def problems(spark: SparkSession, d: str) -> DataFrame:
     """How many elements of each tree break an invariant: none."""
     out = None
-    for name in ("order_tree", "page_tree", "conv_tree", "visit_tree"):
+    for name in VALIDATED:
         row = validate_elements(tree(spark, d, name)).agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("tree"), "n")
         out = row if out is None else out.unionByName(row)
     return out
@@ -431,6 +464,8 @@ def queries() -> dict[str, Query]:
         "encode_customer_tree": encoded("customer_tree", ("customer", "order", "line")),
         "encode_conv_tree": encoded("conv_tree", ("conversation", "turn", "line")),
         "encode_doc_lines": doc_lines,
+        "encode_doc_words": doc_words,
+        "encode_market_codes": encoded("market_tree"),
         "encode_visits": encoded("visit_tree", ("visit", "event")),
         "encode_pages": encoded("page_tree"),
         "encode_market_tree": lambda s, d: tree(s, d, "market_tree").groupBy("tag").agg(F.count(F.lit(1)).alias("n")),
@@ -482,6 +517,8 @@ def queries() -> dict[str, Query]:
         "metrics_merge_vs_index": metrics(("holistic_merge", "holistic_index"), VALUE_LINES),
         "metrics_split_vs_holistic": metrics(("holistic_merge", "holistic_index", "split_merge", "split_index"), NESTED),
         "page_io_lru": page_io_lru,
+        "experiment_ratios": experiments,
+        "experiment_twigs": experiment_twigs,
         "or_growth": or_growth,
         "metrics_or_growth": metrics_or_growth,
         "mixed_order_lines_shared_scan": shared_scan,
@@ -557,6 +594,7 @@ SELECT o_orderkey, coalesce(gate, -1) AS gate, gate IS NOT NULL AS holds FROM k"
         "candidate_docs_and": f"{VIEWS} SELECT o_orderkey FROM orders WHERE o_orderpriority = '1-URGENT' AND EXISTS (SELECT 1 FROM line WHERE l_orderkey = o_orderkey AND v <= 10)",
         "pruned_scan_counts": f"{VIEWS}, k AS (SELECT o_orderkey FROM orders WHERE EXISTS (SELECT 1 FROM line WHERE l_orderkey = o_orderkey AND v <= 10)) SELECT 'all' AS scan, (SELECT count(*) FROM orders) + 4 * (SELECT count(*) FROM lineitem) AS n UNION ALL SELECT 'pruned', (SELECT count(*) FROM k) + 4 * (SELECT count(*) FROM lineitem JOIN k ON l_orderkey = o_orderkey)",
         "table1_cardinality": table1_sql(),
+        "experiment_twigs": experiment_twigs_sql(),
         "or_growth": counts_sql([or_chain(k) for k in range(1, 6)]),
         "mixed_order_lines_shared_scan": mixed,
         "matches_rollup_region": last_sql(parse_twig(NESTED_PATH)).replace(VIEWS, VIEWS + ", hits AS (", 1) + ") SELECT r_name, n_name, count(*) AS n FROM hits JOIN line ON node_key = l_orderkey || '-' || line_rank JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)",
@@ -574,5 +612,5 @@ SELECT o_orderkey, coalesce(gate, -1) AS gate, gate IS NOT NULL AS holds FROM k"
         out[f"mixed_order_lines_{suffix}"] = mixed
     for n_or in (1, 2, 3):
         for cell in SELECTIVITIES:
-            out[f"qs{n_or}_{cell}"] = counts_sql(queries_of(n_or, cell))
+            out[f"qs{n_or}_{cell}"] = counts_sql(queries_of(n_or, cell, CELL_SIZE))
     return out
