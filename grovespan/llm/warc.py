@@ -42,8 +42,7 @@ TAG = re.compile(r"</?[A-Za-z][^<>]*>?")
 SPACES = re.compile(r"[ \t\r\f\v ]+")
 LINES = re.compile(r" ?\n[ \n]*")
 TITLE = re.compile(r"<title\b[^<>]*>(.*?)(?:</title\s*>|\Z)", re.S | re.I)
-ANCHOR = re.compile(r"<a\b[^<>]*", re.I)
-HREF = re.compile(r"\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
+LINK = re.compile(r"<a\b[^<>]*?\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 ROOT = re.compile(r"<html\b[^<>]*", re.I)
 LANG = re.compile(r"\blang\s*=\s*[\"']?([A-Za-z\-]+)", re.I)
 CHARSET = re.compile(r"charset\s*=\s*[\"']?([A-Za-z0-9_.:\-]+)", re.I)
@@ -146,9 +145,9 @@ def body_text(fields: dict[str, str], data: bytes) -> str:
 
 
 def links(markup: str) -> Iterator[str]:
-    for tag in ANCHOR.finditer(markup):
-        if found := HREF.search(tag[0]):
-            yield html.unescape(next(filter(None, found.groups()), "")).replace("\r", " ").replace("\n", " ")
+    for found in LINK.finditer(markup):
+        link = found[1] or found[2] or found[3] or ""
+        yield html.unescape(link).replace("\r", " ").replace("\n", " ")
 
 
 def derived(row: dict) -> list[tuple]:
@@ -177,21 +176,42 @@ def derived(row: dict) -> list[tuple]:
     return out
 
 
+def _derived_batches(rows: Iterator[dict]) -> Iterator[pa.RecordBatch]:
+    names = [x.split()[0] for x in DERIVED_SCHEMA.split(", ")]
+    kinds = [pa.int64(), *[pa.string()] * 6, pa.int64(), *[pa.string()] * 3]
+    part: list[tuple] = []
+
+    def made() -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*part), kinds)], names=names)
+
+    for row in rows:
+        part += derived(row)
+        if len(part) >= 1024:
+            yield made()
+            part = []
+    if part:
+        yield made()
+
+
 def derive(found: DataFrame) -> DataFrame:
     """Two rows (DERIVED_SCHEMA) for each response row (RESPONSE_SCHEMA; other columns are left out)."""
     names = [x.split()[0] for x in RESPONSE_SCHEMA.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                rows = [d for r in batch.slice(at, 512).to_pylist() for d in derived(r)]
-                cols = list(zip(*rows)) if rows else [[]] * 11
-                kinds = [pa.int64(), *[pa.string()] * 6, pa.int64(), *[pa.string()] * 3]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names=[x.split()[0] for x in DERIVED_SCHEMA.split(", ")])
+        yield from _derived_batches(r for batch in batches for at in range(0, batch.num_rows, 512) for r in batch.slice(at, 512).to_pylist())
 
     return found.select(*names).mapInArrow(run, DERIVED_SCHEMA)
 
 
+def derive_records(records: DataFrame) -> DataFrame:
+    """(page_id, value) with the bytes of one or more WARC records in `value` -> DERIVED_SCHEMA for the responses among them."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _derived_batches(_parsed(batches))
+
+    return records.select("page_id", "value").mapInArrow(run, DERIVED_SCHEMA)
+
+
 def record_bytes(df: DataFrame, response: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
     """Columns `keep` and each record's bytes, head and block, without the empty lines that end it."""
     line = lambda name, value: F.when(value.isNotNull(), F.concat(F.lit(f"{name}: "), value.cast("string"), F.lit("\r\n"))).otherwise("")
@@ -322,20 +342,22 @@ def responses_of(records: DataFrame) -> DataFrame:
     return records.where(F.col("warc_type") == "response").select("headers", "block").mapInArrow(run, RESPONSE_SCHEMA)
 
 
-def parsed_responses(records: DataFrame) -> DataFrame:
-    """(page_id, value) with the bytes of one or more WARC records in `value` -> RESPONSE_SCHEMA of the responses among them."""
+def _parsed(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+    """The responses among the records whose bytes the second column holds."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            for key, data in zip(batch.column(0).slice(at, 256).to_pylist(), batch.column(1).slice(at, 256).to_pylist()):
+                for fields, block in records_of(unpacked(data or b"")):
+                    if fields.get("WARC-Type") == "response":
+                        yield {"page_id": key} | response_row(fields, block)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        yield from _response_batches(
-            {"page_id": key} | response_row(fields, block) for batch in batches for at in range(0, batch.num_rows, 256)
-            for key, data in zip(batch.column(0).slice(at, 256).to_pylist(), batch.column(1).slice(at, 256).to_pylist())
-            for fields, block in records_of(unpacked(data or b"")) if fields.get("WARC-Type") == "response"
-        )
 
-    return records.select("page_id", "value").mapInArrow(run, RESPONSE_SCHEMA)
+def parsed_responses(records: DataFrame) -> DataFrame:
+    """(page_id, value) with the bytes of one or more WARC records in `value` -> RESPONSE_SCHEMA of the responses among them."""
+    return records.select("page_id", "value").mapInArrow(lambda batches: _response_batches(_parsed(batches)), RESPONSE_SCHEMA)
 
 
 def op2_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each page as the bytes of a WARC response; these parsed, their digests checked, and both records derived."""
     found = responses(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
-    return derive(parsed_responses(record_bytes(found, response=True, keep=("page_id",))))
+    return derive_records(record_bytes(found, response=True, keep=("page_id",)))

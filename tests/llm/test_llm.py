@@ -102,6 +102,8 @@ def test_warc_text_and_defined_cases(spark):
     assert "title: A & B\r\n" in meta and "outlink: /z?a=1&b\r\n" in meta and "language: de" in meta and "source-content-type: text/html" in meta
     assert out[2, "conversion"].block == "" and out[2, "metadata"].target_uri is None
     assert warc.derive(warc.responses(df)).count() == 8 and warc.derive(warc.responses(df.limit(0))).count() == 0
+    parsed = warc.parsed_responses(warc.record_bytes(warc.responses(df), response=True, keep=("page_id",)))
+    assert warc.derive(parsed).exceptAll(warc.derive_records(warc.record_bytes(warc.responses(df), response=True, keep=("page_id",)))).count() == 0 and parsed.count() == 4
     more = df.withColumn("block", F.lit(1)).withColumn("record_id", F.lit("x"))
     assert warc.derive(warc.responses(more)).count() == 8
 
