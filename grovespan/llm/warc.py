@@ -39,8 +39,8 @@ VERSION = "WARC/1.1"
 HIDDEN = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template)\b[^<>]*>.*?(?:</\1\s*>|\Z)|<!doctype[^<>]*>", re.S | re.I)
 BREAKS = re.compile(r"</?(?:p|div|br|hr|h[1-6]|li|ul|ol|dl|dt|dd|table|tr|article|section|header|footer|nav|aside|main|body|html|head|title|blockquote|pre|form|figure|figcaption)\b[^<>]*>", re.I)
 TAG = re.compile(r"</?[A-Za-z][^<>]*>?")
-SPACES = re.compile(r"[ \t\r\f\v ]+")
-LINES = re.compile(r" ?\n[ \n]*")
+#: Runs of spaces, and single ones that are no plain space: what one plain space takes the place of.
+SPACES = re.compile(r"[ \t\r\f\v ]{2,}|[\t\r\f\v]")
 TITLE = re.compile(r"<title\b[^<>]*>(.*?)(?:</title\s*>|\Z)", re.S | re.I)
 LINK = re.compile(r"<a\b[^<>]*?\bhref\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 ROOT = re.compile(r"<html\b[^<>]*", re.I)
@@ -48,6 +48,8 @@ LANG = re.compile(r"\blang\s*=\s*[\"']?([A-Za-z\-]+)", re.I)
 CHARSET = re.compile(r"charset\s*=\s*[\"']?([A-Za-z0-9_.:\-]+)", re.I)
 _DIGESTS = {"sha1": 20, "sha256": 32, "md5": 16}
 _PIECE = 1 << 20
+_LETTERS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
+_TEN_BITS = [a + b for a in _LETTERS for b in _LETTERS]
 
 RESPONSE_SCHEMA = "page_id long, record_id string, target_uri string, warc_date string, http_head string, payload binary, payload_digest string"
 DERIVED_SCHEMA = (
@@ -56,8 +58,14 @@ DERIVED_SCHEMA = (
 )
 
 
+def base32(data: bytes) -> str:
+    """Base 32 of a multiple of five bytes, ten bits at a time."""
+    n = int.from_bytes(data, "big")
+    return "".join([_TEN_BITS[n >> k & 1023] for k in range(8 * len(data) - 10, -1, -10)])
+
+
 def digest(data: bytes) -> str:
-    return "sha1:" + base64.b32encode(hashlib.sha1(data).digest()).decode()
+    return "sha1:" + base32(hashlib.sha1(data).digest())
 
 
 def digest_agrees(data: bytes, stated: str | None) -> bool | None:
@@ -67,6 +75,8 @@ def digest_agrees(data: bytes, stated: str | None) -> bool | None:
     if size is None or not value:
         return None
     found = hashlib.new(kind.lower(), data).digest()
+    if size == 20 and len(value) == 32:
+        return value.upper() == base32(found)
     return value.lower() == found.hex() if len(value) == 2 * size else value.upper().rstrip("=") == base64.b32encode(found).decode().rstrip("=")
 
 
@@ -80,7 +90,10 @@ def plain_text(markup: str) -> str:
     # TITLE, SCRIPT and the like never nest, so one pass finds them.
     text = HIDDEN.sub(" ", markup)
     text = html.unescape(TAG.sub("", BREAKS.sub("\n", text)))
-    return LINES.sub("\n", SPACES.sub(" ", text)).strip()
+    for space in "\t\r\f\v":
+        text = text.replace(space, " ")
+    lines = (" ".join(filter(None, line.split(" "))) for line in text.split("\n"))
+    return "\n".join(filter(None, lines)).strip()
 
 
 def http_head(fields: list[tuple[str, str]], status: str = "HTTP/1.1 200 OK") -> str:
