@@ -2,8 +2,8 @@
 
 A document fails by its own counts (too few words, too many words inside repeated
 five-word windows).  Failures are summed by host, a host's rate is drawn towards the
-mean of all documents by a beta prior fitted to the hosts, and a host whose shrunk rate
-passes `max_rate` loses all its documents.
+mean of all documents by a beta prior fitted to the hosts, and a host whose own and shrunk
+rates both pass `max_rate` loses all its documents.
 
 Defined cases: a null text has no words (it fails); a null host is a host of its own;
 repeated rows are judged and counted each; an empty table gives no rows; very long texts are
@@ -90,7 +90,8 @@ def shrunk_hosts(failed: DataFrame, host: str, flag: str, max_rate: float) -> Da
     one, so a host of one document says nothing of the spread, however many such hosts there are.
     With r the weighted rate and v the weighted share of failing pairs less r^2, the prior's
     strength is r(1 - r) / v - 1, held between 0 and 1e6; where rates differ no more than chance
-    would have it (v not above 0), hosts are drawn wholly to the mean of all documents.
+    would have it (v not above 0), hosts are drawn wholly to the mean of all documents.  The prior only
+    spares: a host whose own rate does not pass stays, also where most of the other documents fail.
     """
     hosts = failed.groupBy(host).agg(F.count(F.lit(1)).alias("host_docs"), F.sum(F.col(flag).cast("long")).alias("host_failed"))
     n, x = F.col("host_docs").cast("double"), F.col("host_failed").cast("double")
@@ -101,7 +102,7 @@ def shrunk_hosts(failed: DataFrame, host: str, flag: str, max_rate: float) -> Da
     v = pairs / weight - r * r if weight else 0.0
     k = min(max(r * (1 - r) / v - 1, 0.0), 1e6) if v > 0 else 1e6
     posterior = (F.col("host_failed") + m * k) / (F.col("host_docs") + k)
-    return hosts.select(F.col(host).alias("host_key"), "host_docs", "host_failed", (posterior > max_rate).alias("host_bad"))
+    return hosts.select(F.col(host).alias("host_key"), "host_docs", "host_failed", ((posterior > max_rate) & (x > max_rate * n)).alias("host_bad"))
 
 
 def judge(df: DataFrame, text_col: str = "text", host_col: str = "source", keep: list[str] | None = None, max_rate: float = 0.5) -> tuple[DataFrame, dict[str, str]]:
@@ -165,7 +166,7 @@ moments AS (
     sum(host_failed * (host_failed - 1) / host_docs) / nullif(sum(host_docs - 1), 0) AS both_failed FROM hosts
 ),
 prior AS (SELECT m, CASE WHEN both_failed - r * r > 0 THEN least(greatest(r * (1 - r) / (both_failed - r * r) - 1, 0), 1e6) ELSE 1e6 END AS k FROM moments),
-verdicts AS (SELECT source, host_docs, host_failed, (host_failed + m * k) / (host_docs + k) > 0.5 AS bad FROM hosts, prior)
+verdicts AS (SELECT source, host_docs, host_failed, (host_failed + m * k) / (host_docs + k) > 0.5 AND host_failed > 0.5 * host_docs AS bad FROM hosts, prior)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, host_docs, host_failed,
   NOT base_failed AND NOT bad AS kept
 FROM judged JOIN verdicts ON judged.source IS NOT DISTINCT FROM verdicts.source

@@ -555,6 +555,13 @@ def test_small_hosts_are_drawn_to_the_mean(spark):
     assert {r.doc_id for r in host_rules.judge(df)[0].collect() if not r.kept} == {k for k in range(0, 200, 5)} | {300}
 
 
+def test_a_clean_host_stays_where_most_documents_fail(spark):
+    good = " ".join(f"w{k}" for k in range(30))
+    data = [(k, f"one{k}", "no") for k in range(8)] + [(8, "clean", good), (9, "half", good), (10, "half", "no")]
+    df = spark.createDataFrame(data, "doc_id long, source string, text string")
+    assert {r.doc_id for r in host_rules.judge(df)[0].collect() if r.kept} == {8, 9}
+
+
 def test_bytes_that_are_no_text(spark):
     df = spark.createDataFrame([(1, b"caf\xe9 a", "s"), (2, b"\xff\xfe", "s")], "doc_id long, raw binary, source string").select("doc_id", F.col("raw").cast("string").alias("text"), "source")
     got, names = host_rules.judge(df)
