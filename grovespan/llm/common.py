@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import tempfile
 import uuid
@@ -50,6 +51,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def release_finished(spark: SparkSession) -> None:
+    """Lets Spark's cleaner remove the shuffle files of plans that nothing refers to any more.
+
+    It learns of them by the driver's garbage collection, which an operator of many small jobs may not see before its end.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 class Workspace:
     """A folder of intermediate tables under the shared checkpoint folder, compressed by column; `with` removes it at its end."""
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,14 +15,14 @@ def _signature(edges: DataFrame) -> tuple:
     return tuple(row)
 
 
-def component_roots(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def component_roots(edges: DataFrame, max_rounds: int = 60, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
     """(node, root) for each node that an edge (a, b) of longs touches; root is the smallest node of its component.
 
     Alternates large-star and small-star steps until nothing changes.  Each round is written
-    to the checkpoint folder; only a count and a checksum reach the driver.  A node's
+    by `store`, to the checkpoint folder if not told otherwise; only a count and a checksum reach the driver.  A node's
     neighbours are never gathered: its smallest neighbour comes from a partial aggregate.
     """
-    now = cut(edges.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+    now = store(edges.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
     before = _signature(now)
     for _ in range(max_rounds):
         if before[0] == 0:
@@ -28,11 +30,11 @@ def component_roots(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         both = now.union(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
         large = both.where(F.col("b") > F.col("a")).join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        large = cut(large.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
+        large = store(large.where(F.col("a") != F.col("b")).select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
         small = small.union(least.select("a", F.col("m").alias("b")))
-        now = cut(small.where(F.col("a") != F.col("b")).distinct())
+        now = store(small.where(F.col("a") != F.col("b")).distinct())
         after = _signature(now)
         if after == before:
             break

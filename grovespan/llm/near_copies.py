@@ -16,7 +16,7 @@ no key (its fingerprint links it); texts are compared in lower case.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import repeat
 
 import numpy as np
@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, map_texts
+from .common import Workspace, cut, map_texts, release_finished
 from .components import component_roots
 
 SEED = 7
@@ -40,9 +40,9 @@ _DRAWN = np.random.Generator(np.random.PCG64(SEED)).integers(0, 1 << 64, size=(3
 _TIMES, _PLUS, _FOLD = _DRAWN[0] | np.uint64(1), _DRAWN[1], _DRAWN[2] | np.uint64(1)
 
 
-def cut_small(df: DataFrame) -> DataFrame:
+def cut_small(df: DataFrame, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
     """df, written once, and to be broadcast if it is small."""
-    df = cut(df)
+    df = store(df)
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
@@ -140,7 +140,7 @@ def _exploded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([node.take(pa.array(of)), n.take(pa.array(of)), pa.array(np.concatenate(grams))], names=["node", "n", "gram"])
 
 
-def rare_pairs(sets: DataFrame, members: DataFrame, similarity: float) -> DataFrame:
+def rare_pairs(sets: DataFrame, members: DataFrame, similarity: float, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
     """Pairs (x, y) of members with different labels that share one of their rarest shingles and fit by size."""
     grams = sets.select("node", "n", "shingles").mapInArrow(_exploded, "node long, n long, gram long")
     held = grams.groupBy("gram").agg(F.count(F.lit(1)).alias("holders")).where("holders > 1")
@@ -148,37 +148,43 @@ def rare_pairs(sets: DataFrame, members: DataFrame, similarity: float) -> DataFr
     shared = grams.join(held, "gram").groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("holders", "gram"))).alias("shared"))
     need = F.col("n") - F.ceil(F.col("n") * similarity - 1e-9) + 1 - (F.col("n") - F.size("shared"))
     rarest = shared.where(need > 0).select("node", F.explode(F.slice("shared", F.lit(1), need.cast("int"))["gram"]).alias("gram"))
-    named = cut(rarest.join(members, "node"))
+    named = store(rarest.join(members, "node"))
     right = named.select("gram", F.col("x").alias("y"), F.col("label").alias("y_label"))
     fits = F.least("x.n", "y.n") >= F.lit(similarity) * F.greatest("x.n", "y.n") - 1e-9
     return named.join(right, "gram").where((F.col("label") < F.col("y_label")) & fits).select("x", "y")
 
 
-def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similarity: float, shingle: int) -> DataFrame:
+def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similarity: float, shingle: int, space: Workspace) -> DataFrame:
     """Edges (a, b) between fingerprints that, with `edges`, connect all texts of that similarity found.
 
     texts: (id, node, text); keyed: (id, node, fp, keys); equal texts have equal nodes.
+    What lies between is written to `space`; shuffle files of a step go with it.
     """
+    store = space.stored
     rows = keyed.select(F.explode("keys").alias("key"), "node")
-    shared = cut(rows.repartition("key").sortWithinPartitions("key", "node").mapInArrow(_shared, "key long, node long"))
+    shared = store(rows.repartition("key").sortWithinPartitions("key", "node").mapInArrow(_shared, "key long, node long"))
     one = keyed.select("id", "node", "fp").join(shared.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("id").alias("id"), F.min("fp").alias("fp"))
-    one = cut(one)
+    one = store(one)
+    release_finished(space.spark)
 
     def labelled(rows: DataFrame) -> DataFrame:
         """The rows of keys that hold several components, with the component as label."""
-        roots = component_roots(edges).withColumnRenamed("node", "fp_node")
+        roots = component_roots(edges, store=store).withColumnRenamed("node", "fp_node")
         named = rows.join(roots, rows.fp == F.col("fp_node"), "left").select(*rows.columns, F.coalesce("root", "fp").alias("label"))
         several = named.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least < most").select("key")
-        return cut(named.join(several, "key", "left_semi"))
+        out = store(named.join(several, "key", "left_semi"))
+        del roots, named, several
+        release_finished(space.spark)
+        return out
 
     def work(raw: list[bytes]) -> dict:
         sets = [np.unique(shingle_hashes(x, shingle)) for x in raw]
         return {"n": pa.array([len(s) for s in sets], type=pa.int64()), "shingles": [s.tobytes() for s in sets]}
 
     open_rows = labelled(shared.join(one.select("node", "fp"), "node"))
-    wanted = cut_small(one.join(open_rows.select("node").distinct(), "node", "left_semi").select(F.col("node").alias("one"), F.col("id").alias("one_id")))
+    wanted = cut_small(one.join(open_rows.select("node").distinct(), "node", "left_semi").select(F.col("node").alias("one"), F.col("id").alias("one_id")), store)
     found = texts.join(wanted, (F.col("node") == F.col("one")) & F.col("id").eqNullSafe(F.col("one_id")), "left_semi")
-    sets = cut(map_texts(found, "text", ["node"], [T.StructField("n", T.LongType()), T.StructField("shingles", T.BinaryType())], work))
+    sets = store(map_texts(found, "text", ["node"], [T.StructField("n", T.LongType()), T.StructField("shingles", T.BinaryType())], work))
     open_rows = open_rows.join(sets.select("node", "n").distinct(), "node")
 
     def verified(pairs: DataFrame) -> DataFrame:
@@ -200,6 +206,8 @@ def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similari
             pivot = open_rows.groupBy("key").agg(F.min(drawn).alias("pivot"))
             pairs = left.join(pivot, "key").where(F.col("label") != F.col("pivot.y_label")).select("x", "pivot.y")
         else:
-            pairs = rare_pairs(sets.join(open_rows.select("node").distinct(), "node", "left_semi"), open_rows.select("node", member.alias("x"), "label").distinct(), similarity)
-        edges = cut(edges.union(verified(pairs)))
+            pairs = rare_pairs(sets.join(open_rows.select("node").distinct(), "node", "left_semi"), open_rows.select("node", member.alias("x"), "label").distinct(), similarity, store)
+        edges = store(edges.union(verified(pairs)))
+        del pairs
+        release_finished(space.spark)
     return edges

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import near_copies
-from .common import cut, fresh, map_texts, table
+from .common import Workspace, cut, fresh, map_texts, release_finished, table
 from .components import component_roots
 
 SEED = 42
@@ -138,11 +138,11 @@ def linked(fps: DataFrame, refine_above: int = REFINE_ABOVE, small_hot: bool = F
     return rows.mapInArrow(_edges_by_key, "a long, b long")
 
 
-def classes(found: DataFrame, id_col: str, fp_col: str, more: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
+def classes(found: DataFrame, id_col: str, fp_col: str, more: Callable[[DataFrame], DataFrame] | None = None, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
     """(fp, component_id) for each distinct fingerprint of `found`; `more` may add to the edges."""
-    distinct = cut(found.groupBy(F.col(fp_col).alias("fp")).agg(F.min(id_col).alias("least_id")))
+    distinct = store(found.groupBy(F.col(fp_col).alias("fp")).agg(F.min(id_col).alias("least_id")))
     edges = linked(distinct.select("fp"), small_hot=more is not None)
-    roots = component_roots(more(cut(edges)) if more else edges)
+    roots = component_roots(more(store(edges)) if more else edges, store=store)
     named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
     ids = named.groupBy("root").agg(F.min("least_id").alias("component_id"))
     return named.join(ids, "root").select("fp", "component_id")
@@ -156,33 +156,40 @@ def near_duplicates(df: DataFrame, id_col: str = "doc_id", text_col: str = "text
     return found.join(named, found[fp] == named.fp_key).select(id_col, F.col(fp).alias("fp"), "component_id")
 
 
-def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float | None = None, shingle: int = 5) -> DataFrame:
-    """df without the near copies: of each component the row whose id is smallest (one of rows that repeat).
-
-    With a `similarity`, texts whose sets of `shingle` words are as similar are linked too.
-    """
-    print_of = fresh(df, "text_print")
-    work = df.withColumn(print_of, F.xxhash64(text_col))
+def _marks(work: DataFrame, print_of: str, id_col: str, text_col: str, similarity: float | None, shingle: int, space: Workspace) -> DataFrame:
+    """(mark_id, mark_print, goes), checkpointed: the rows that go, and (goes is false) the ones to keep once of several.  Needs nothing of `space` afterwards."""
     if similarity is None:
         found, fp = fingerprints(work, text_col, [id_col, print_of])
-        found, more = cut(found), None
+        found, more = space.stored(found), None
     else:
         fp, keys = fresh(work, "fp"), fresh(work, "keys")
 
         def both(raw: list[bytes]) -> dict:
             return {fp: pa.array([fingerprint(x) for x in raw], type=pa.int64()), keys: near_copies.band_keys(raw, shingle)}
 
-        found = cut(map_texts(work, text_col, [id_col, print_of], [T.StructField(fp, T.LongType()), T.StructField(keys, T.ArrayType(T.LongType()))], both))
+        found = space.stored(map_texts(work, text_col, [id_col, print_of], [T.StructField(fp, T.LongType()), T.StructField(keys, T.ArrayType(T.LongType()))], both))
         texts = work.select(F.col(id_col).alias("id"), F.col(print_of).alias("node"), F.col(text_col).alias("text"))
         keyed = found.select(F.col(id_col).alias("id"), F.col(print_of).alias("node"), F.col(fp).alias("fp"), F.col(keys).alias("keys"))
-        more = lambda edges: near_copies.similar_edges(texts, keyed, edges, similarity, shingle)
+        more = lambda edges: near_copies.similar_edges(texts, keyed, edges, similarity, shingle, space)
         found = found.drop(keys)
-    named = classes(found, id_col, fp, more).withColumnRenamed("fp", "fp_key")
+    named = classes(found, id_col, fp, more, space.stored).withColumnRenamed("fp", "fp_key")
     judged = found.join(named, found[fp] == named.fp_key)
     first = F.col(id_col).eqNullSafe(F.col("component_id"))
-    marks = judged.where(~first).select(F.col(id_col).alias("mark_id"), F.col(print_of).alias("mark_print")).distinct()
+    goes = judged.where(~first).select(F.col(id_col).alias("mark_id"), F.col(print_of).alias("mark_print")).distinct()
     again = judged.where(first).groupBy(F.col(id_col).alias("mark_id"), F.col(print_of).alias("mark_print")).agg((F.count(F.lit(1)) > 1).alias("many"))
-    marks = near_copies.cut_small(marks.select("mark_id", "mark_print", F.lit(True).alias("goes")).union(again.where("many").select("mark_id", "mark_print", F.lit(False).alias("goes"))))
+    return near_copies.cut_small(goes.select("mark_id", "mark_print", F.lit(True).alias("goes")).union(again.where("many").select("mark_id", "mark_print", F.lit(False).alias("goes"))))
+
+
+def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float | None = None, shingle: int = 5) -> DataFrame:
+    """df without the near copies: of each component the row whose id is smallest (one of rows that repeat).
+
+    With a `similarity`, texts whose sets of `shingle` words are as similar are linked too.
+    """
+    print_of = fresh(df, "text_print")
+    work = df.withColumn(print_of, F.xxhash64(text_col))
+    with Workspace(df.sparkSession, "near_copies") as space:
+        marks = _marks(work, print_of, id_col, text_col, similarity, shingle, space)
+    release_finished(df.sparkSession)
     same = F.col(id_col).eqNullSafe(F.col("mark_id")) & F.col(print_of).eqNullSafe(F.col("mark_print"))
     marked = work.join(marks, same, "left")
     once = marked.where(F.col("goes").isNull()).select(*work.columns)
