@@ -15,6 +15,8 @@ from pyspark.sql import types as T
 
 #: Every character class of the operators that splits words: space, and tab to carriage return.
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
+#: Texts that map_texts hands on at once.
+PART = 1024
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -92,7 +94,9 @@ def map_texts(df: DataFrame, text_col: str, keep: list[str], fields: list[T.Stru
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import pyarrow.compute as pc
 
-        for batch in batches:
+        # An empty batch is one part too; long ones are worked part by part, so that only a part's texts are held twice.
+        parts = (batch.slice(at, PART) for batch in batches for at in range(0, max(batch.num_rows, 1), PART))
+        for batch in parts:
             raw = pc.fill_null(batch.column(batch.schema.get_field_index(slot)), b"").to_pylist()
             made = work(raw)
             yield pa.RecordBatch.from_arrays(
