@@ -16,6 +16,11 @@ def test_query_equals_its_sql(spark, sf, name):
     same(QUERIES[name](spark, sf), SQL[name])
 
 
+@pytest.mark.parametrize("name", ["validate_elements", "validate_customer_elements"])
+def test_validated_trees_are_those_of_the_sql(spark, sf, name):
+    same(QUERIES[name](spark, sf), SQL[name])
+
+
 def test_every_sql_belongs_to_a_query():
     assert set(SQL) <= set(QUERIES)
 
