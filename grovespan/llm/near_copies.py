@@ -6,9 +6,15 @@ on the shingle sets themselves, so none is made below the similarity.
 
 Pairs of one component need no test.  So that a large group of near copies costs no square of
 tests, members of a key are first tested against one pivot of that key, chosen anew for each
-key.  What then still shares a key across components is joined exactly by its rarest shingles: of
-n shingles two texts that similar share one of the n - ceil(similarity * n) + 1 rarest of each.
-Texts that only a common passage makes alike share none of these, so they make no pairs.
+key.  What then still shares a key across components is told apart by how many of its texts hold
+a shingle.  All shingles of a text are put in order, the rarest first.  The first one that two texts
+share leaves neither of them more to share than what follows it: if that is too little for the
+similarity, the shingle makes no pair.  Texts that only a common passage makes alike make none.
+Shingles of at most HOT_ABOVE texts are joined so, which bounds the pairs of each row.  Two similar
+texts that share none of these share frequent shingles only; both then have a share of them as large
+as the similarity.  Texts that have are compared by their frequent shingles within the tasks that
+hold a key's texts, and only a spanning forest of what is similar leaves the task: rows stay in
+proportion to the texts, while the comparisons of such a key can still grow with its square.
 
 Defined cases: a text of fewer words than a shingle is one shingle; a text without words has
 no key (its fingerprint links it); texts are compared in lower case.
@@ -33,6 +39,8 @@ SEED = 7
 BANDS, ROWS = 24, 4
 #: Rounds of tests against pivots before all pairs that are left.
 PIVOT_ROUNDS = 2
+#: A shingle that more of the open texts hold is not joined but compared within keys.
+HOT_ABOVE = 256
 #: Tables of at most so many narrow rows are broadcast, which spares a shuffle of what they are joined to.
 BROADCAST_ROWS = 2_000_000
 _BLOCK = 1 << 17
@@ -140,20 +148,96 @@ def _exploded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([node.take(pa.array(of)), n.take(pa.array(of)), pa.array(np.concatenate(grams))], names=["node", "n", "gram"])
 
 
-def rare_pairs(sets: DataFrame, members: DataFrame, similarity: float, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
-    """Pairs (x, y) of members with different labels that share one of their rarest shingles and fit by size."""
+def forest(fps: np.ndarray, n: np.ndarray, labels: np.ndarray, sizes: np.ndarray, grams: np.ndarray, similarity: float) -> tuple[list[int], list[int]]:
+    """Edges between labels that connect all texts of that similarity, of n shingles each; what they share is counted among `grams` (`sizes` of them a text)."""
+    order = np.argsort(labels, kind="stable")
+    of = np.repeat(np.argsort(order), sizes)
+    fps, n, labels = fps[order], n[order], labels[order]
+    _, at, held = np.unique(grams, return_inverse=True, return_counts=True)
+    common = held > 1
+    column = (np.cumsum(common) - 1)[at]
+    of, column = of[common[at]], column[common[at]]
+    bits = np.zeros((len(n), int(common.sum() + 63) // 64), dtype=np.uint64)
+    np.bitwise_or.at(bits, (of, column >> 6), np.uint64(1) << (column & 63).astype(np.uint64))
+    a, b = [], []
+    left, rest = np.arange(len(n)), bits  # not yet reached, and their bits
+    while len(left):
+        k = int(np.searchsorted(labels[left], labels[left[0]], side="right"))
+        queue, left, rest = list(left[:k]), left[k:], rest[k:]
+        while queue and len(left):
+            t = queue.pop()
+            both = np.bitwise_count(rest & bits[t]).sum(axis=1, dtype=np.int64)
+            close = left[both >= similarity * (n[left] + n[t] - both) - 1e-9]
+            if len(close):
+                reached, first = np.unique(labels[close], return_index=True)
+                a += [int(fps[t])] * len(reached)
+                b += fps[close[first]].tolist()
+                new = np.isin(labels[left], reached)
+                queue += list(left[new])
+                left, rest = left[~new], rest[~new]
+    return a, b
+
+
+def _forests(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    """Batches (key, fp, n, label, hot), sorted by key -> edges.  A key's rows may stand in several batches."""
+    held: list[pa.RecordBatch] = []
+
+    def settled() -> tuple[list[int], list[int]]:
+        _, fps, n, labels, hot = (pa.concat_arrays(c) for c in zip(*(part.columns for part in held)))
+        fps, n, labels = (c.to_numpy(zero_copy_only=False) for c in (fps, n, labels))
+        if (labels == labels[0]).all():
+            return [], []
+        return forest(fps, n, labels, hot.value_lengths().to_numpy(zero_copy_only=False), hot.flatten().to_numpy(zero_copy_only=False), similarity)
+
+    for batch in batches:
+        key = batch.column(0).to_numpy(zero_copy_only=False)
+        cuts = [0, *(np.flatnonzero(key[1:] != key[:-1]) + 1).tolist(), len(key)]
+        a, b = [], []
+        for start, stop in zip(cuts, cuts[1:]):
+            if stop > start:
+                if held and held[0].column(0)[0].as_py() != key[start]:
+                    x, y = settled()
+                    a += x
+                    b += y
+                    held.clear()
+                held.append(batch.slice(start, stop - start))
+        yield pa.RecordBatch.from_arrays([pa.array(a, type=pa.int64()), pa.array(b, type=pa.int64())], names=["a", "b"])
+    if held:
+        a, b = settled()
+        yield pa.RecordBatch.from_arrays([pa.array(a, type=pa.int64()), pa.array(b, type=pa.int64())], names=["a", "b"])
+
+
+def ranked(sets: DataFrame, similarity: float, hot_above: int = HOT_ABOVE) -> DataFrame:
+    """(node, rare, hot): the shingles that a text is joined by, each with how many shingles are left from it on, and the frequent ones if they alone can make it similar."""
     grams = sets.select("node", "n", "shingles").mapInArrow(_exploded, "node long, n long, gram long")
     held = grams.groupBy("gram").agg(F.count(F.lit(1)).alias("holders")).where("holders > 1")
     # A shingle of one text alone is rarer than any other, and makes no pair.
     shared = grams.join(held, "gram").groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("holders", "gram"))).alias("shared"))
-    need = F.col("n") - F.ceil(F.col("n") * similarity - 1e-9) + 1 - (F.col("n") - F.size("shared"))
-    rarest = shared.where(need > 0).select("node", F.explode(F.slice("shared", F.lit(1), need.cast("int"))["gram"]).alias("gram"))
-    named = store(rarest.join(members, "node"))
-    right = named.select("gram", F.col("x").alias("y"), F.col("label").alias("y_label"))
-    fits = F.least("x.n", "y.n") >= F.lit(similarity) * F.greatest("x.n", "y.n") - 1e-9
+    enough = F.ceil(F.col("n") * similarity - 1e-9).cast("int")
+    placed = F.transform("shared", lambda x, k: F.struct(x["gram"].alias("gram"), (F.size("shared") - k).alias("rest"), x["holders"].alias("holders")))
+    rare = F.filter(placed, lambda x: (x["rest"] >= enough) & (x["holders"] <= hot_above))
+    hot = F.transform(F.filter("shared", lambda x: x["holders"] > hot_above), lambda x: x["gram"])
+    out = shared.select("node", F.transform(rare, lambda x: F.struct(x["gram"].alias("gram"), x["rest"].alias("rest"))).alias("rare"), F.when(F.size(hot) >= enough, hot).otherwise(F.array().cast("array<long>")).alias("hot"))
+    return out.where((F.size("rare") > 0) | (F.size("hot") > 0))
+
+
+def rare_pairs(picked: DataFrame, members: DataFrame, similarity: float, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:
+    """Pairs (x, y) of members with different labels that share a rare shingle and can be similar by what is left from it on."""
+    named = store(picked.select("node", F.explode("rare").alias("r")).select("node", "r.gram", "r.rest").join(members, "node"))
+    right = named.select("gram", F.col("x").alias("y"), F.col("label").alias("y_label"), F.col("rest").alias("y_rest"))
+    fits = F.least("rest", "y_rest") >= F.lit(similarity / (1 + similarity)) * (F.col("x.n") + F.col("y.n")) - 1e-9
     return named.join(right, "gram").where((F.col("label") < F.col("y_label")) & fits).select("x", "y")
 
 
+def hot_edges(picked: DataFrame, open_rows: DataFrame, similarity: float) -> DataFrame:
+    """Edges (a, b) that connect the texts of a key that are similar by frequent shingles alone."""
+    hot = picked.where(F.size("hot") > 0)
+    rows = open_rows.select("key", "node", "fp", "n", "label").join(hot.select("node"), "node", "left_semi")
+    several = rows.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least < most").select("key")
+    full = rows.join(several, "key", "left_semi").join(hot.select("node", "hot"), "node").select("key", "fp", "n", "label", "hot")
+    return full.repartition("key").sortWithinPartitions("key").mapInArrow(lambda batches: _forests(batches, similarity), "a long, b long")
+
+
 def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similarity: float, shingle: int, space: Workspace) -> DataFrame:
     """Edges (a, b) between fingerprints that, with `edges`, connect all texts of that similarity found.
 
@@ -206,7 +290,10 @@ def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similari
             pivot = open_rows.groupBy("key").agg(F.min(drawn).alias("pivot"))
             pairs = left.join(pivot, "key").where(F.col("label") != F.col("pivot.y_label")).select("x", "pivot.y")
         else:
-            pairs = rare_pairs(sets.join(open_rows.select("node").distinct(), "node", "left_semi"), open_rows.select("node", member.alias("x"), "label").distinct(), similarity, store)
+            picked = store(ranked(sets.join(open_rows.select("node").distinct(), "node", "left_semi"), similarity))
+            release_finished(space.spark)
+            pairs = rare_pairs(picked, open_rows.select("node", member.alias("x"), "label").distinct(), similarity, store)
+            edges = edges.union(hot_edges(picked, open_rows, similarity))
         edges = store(edges.union(verified(pairs)))
         del pairs
         release_finished(space.spark)

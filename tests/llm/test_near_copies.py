@@ -1,6 +1,7 @@
 import itertools
 
 import corpus_pipeline
+import numpy as np
 from grovespan.llm import near_copies, simhash
 
 
@@ -51,3 +52,78 @@ def test_rows_of_shared_keys_over_batches():
         batches = [pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows[k : k + size])], names=["key", "node"]) for k in range(0, 15, size)]
         got = [p for b in near_copies._shared(iter(batches)) for p in zip(*(c.to_pylist() for c in b.columns))]
         assert got == [(2, 1), (2, 3), (4, 1), (4, 2), (4, 9), (6, 1), (6, 2)]
+
+
+def families(n_texts, seed=5):
+    """Texts of a common passage that one half varies at one of a few places and the other at two, each with words of its own."""
+    import random
+
+    draw = random.Random(seed)
+    out = []
+    for k in range(n_texts):
+        w = words(120)
+        for at in draw.sample(range(5, 110, 6), 1 + k % 3):
+            w[at] = f"v{draw.randrange(4)}"
+        out.append(" ".join(w + [f"own{k}x{j}" for j in range(draw.randrange(16))]))
+    return out
+
+
+def tops(n, links):
+    up = list(range(n))
+
+    def top(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a, b in links:
+        x, y = top(a), top(b)
+        up[max(x, y)] = min(x, y)
+    return [top(x) for x in range(n)]
+
+
+def similar(x, y):
+    return 5 * len(x & y) >= 4 * len(x | y)
+
+
+def test_frequent_shingles_make_no_square_of_pairs(spark):
+    # 70 shingles of one passage in each text, which make none similar; all share them with all
+    texts = [" ".join([*words(74), *(f"u{k}x{j}" for j in range(20))]) for k in range(600)]
+    hashes = [np.unique(near_copies.shingle_hashes(t.encode(), 5)) for t in texts]
+    sets = spark.createDataFrame([(k, len(h), h.tobytes()) for k, h in enumerate(hashes)], "node long, n long, shingles binary")
+    members = sets.selectExpr("node", "struct(node, node AS fp, n) AS x", "node AS label")
+    assert near_copies.rare_pairs(near_copies.ranked(sets, 0.7), members, 0.7, lambda df: df).count() == 0
+    assert near_copies.rare_pairs(near_copies.ranked(sets, 0.7, hot_above=1000), members, 0.7, lambda df: df).count() == 0
+
+
+def test_rare_and_frequent_shingles_find_every_link(spark):
+    texts = families(240)
+    hashes = [np.unique(near_copies.shingle_hashes(t.encode(), 5)) for t in texts]
+    plain = [set(h.tolist()) for h in hashes]
+    want = tops(len(texts), [(a, b) for a, b in itertools.combinations(range(len(texts)), 2) if similar(plain[a], plain[b])])
+    assert 1 < len(set(want)) < len(texts)
+    sets = spark.createDataFrame([(k, len(h), h.tobytes()) for k, h in enumerate(hashes)], "node long, n long, shingles binary")
+    members = sets.selectExpr("node", "struct(node, node AS fp, n) AS x", "node AS label")
+    rows = sets.selectExpr("7L AS key", "node", "node AS fp", "n", "node AS label")
+    for hot_above in (1, 20, 1000):
+        picked = near_copies.ranked(sets, 0.8, hot_above)
+        pairs = [(r.x.node, r.y.node) for r in near_copies.rare_pairs(picked, members, 0.8, lambda df: df).collect()]
+        edges = [(r.a, r.b) for r in near_copies.hot_edges(picked, rows, 0.8).collect()]
+        assert all(similar(plain[a], plain[b]) for a, b in edges) and len(edges) < len(texts)
+        assert tops(len(texts), [p for p in pairs if similar(plain[p[0]], plain[p[1]])] + edges) == want
+
+
+def test_forests_over_batches():
+    import pyarrow as pa
+
+    texts = families(60)
+    sets = [np.unique(near_copies.shingle_hashes(t.encode(), 5)).view(np.int64).tolist() for t in texts]
+    labels = [k // 2 for k in range(60)]  # pairs of texts are one component before
+    rows = [(key, k, len(sets[k]), labels[k], sets[k]) for key in (1, 2, 3) for k in range(60) if key < 3 or k % 4 == 0]
+    types = [pa.int64()] * 4 + [pa.list_(pa.int64())]
+    known = [(k, k + 1) for k in range(0, 60, 2)]
+    want = tops(60, known + [(a, b) for a, b in itertools.combinations(range(60), 2) if similar(set(sets[a]), set(sets[b]))])
+    for size in (1, 7, 61, 200):
+        batches = [pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(zip(*rows[k : k + size]), types)], names=["key", "fp", "n", "label", "hot"]) for k in range(0, len(rows), size)]
+        got = [e for b in near_copies._forests(iter(batches), 0.8) for e in zip(*(c.to_pylist() for c in b.columns))]
+        assert tops(60, known + got) == want and len(got) < 75
