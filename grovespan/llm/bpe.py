@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import fresh, table
+from .common import fresh, table, tidy
 
 #: Pieces remembered by a worker; the cache is emptied when it is full.
 CACHE_PIECES = 200_000
@@ -212,7 +212,7 @@ def encode_texts(df: DataFrame, file: str, text_col: str = "text", keep: list[st
                 rest = [batch.column(batch.schema.get_field_index(c)).slice(at, 256) for c in keep]
                 yield pa.RecordBatch.from_arrays(rest + made, names=[*keep, ids_col] + [back_col] * decode)
 
-    out = df.select(*keep, F.col(text_col).alias(slot)).mapInArrow(run, T.StructType([*[df.schema[c] for c in keep], *fields]))
+    out = df.select(*keep, F.col(text_col).alias(slot)).mapInArrow(tidy(run), T.StructType([*[df.schema[c] for c in keep], *fields]))
     return out, ids_col, back_col
 
 

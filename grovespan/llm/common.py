@@ -84,6 +84,17 @@ class Workspace:
         return self.spark.read.schema(df.schema).parquet(path)
 
 
+def tidy(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """`work` on batches, with Arrow's unused memory given back to the system before and after: a worker that is used again would hold it through later steps."""
+
+    def run(batches: Iterator) -> Iterator:
+        pa.default_memory_pool().release_unused()
+        yield from work(batches)
+        pa.default_memory_pool().release_unused()
+
+    return run
+
+
 def map_texts(df: DataFrame, text_col: str, keep: list[str], fields: list[T.StructField], work: Callable[[list], dict[str, list]]) -> DataFrame:
     """Columns `keep` of df and those that `work` makes of the texts of a batch (as bytes; null as b"")."""
     kept = [df.schema[c] for c in keep]
@@ -104,7 +115,7 @@ def map_texts(df: DataFrame, text_col: str, keep: list[str], fields: list[T.Stru
                 names=[*keep, *names],
             )
 
-    return df.select(*keep, F.col(text_col).cast("binary").alias(slot)).mapInArrow(run, schema)
+    return df.select(*keep, F.col(text_col).cast("binary").alias(slot)).mapInArrow(tidy(run), schema)
 
 
 def hex_digest(data: bytes) -> str:

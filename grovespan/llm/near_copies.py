@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Workspace, cut, map_texts, release_finished
+from .common import Workspace, cut, map_texts, release_finished, tidy
 from .components import component_roots
 
 SEED = 7
@@ -209,7 +209,7 @@ def _forests(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[p
 
 def ranked(sets: DataFrame, similarity: float, hot_above: int = HOT_ABOVE) -> DataFrame:
     """(node, rare, hot): the shingles that a text is joined by, each with how many shingles are left from it on, and the frequent ones if they alone can make it similar."""
-    grams = sets.select("node", "n", "shingles").mapInArrow(_exploded, "node long, n long, gram long")
+    grams = sets.select("node", "n", "shingles").mapInArrow(tidy(_exploded), "node long, n long, gram long")
     held = grams.groupBy("gram").agg(F.count(F.lit(1)).alias("holders")).where("holders > 1")
     # A shingle of one text alone is rarer than any other, and makes no pair.
     shared = grams.join(held, "gram").groupBy("node", "n").agg(F.sort_array(F.collect_list(F.struct("holders", "gram"))).alias("shared"))
@@ -235,7 +235,7 @@ def hot_edges(picked: DataFrame, open_rows: DataFrame, similarity: float) -> Dat
     rows = open_rows.select("key", "node", "fp", "n", "label").join(hot.select("node"), "node", "left_semi")
     several = rows.groupBy("key").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least < most").select("key")
     full = rows.join(several, "key", "left_semi").join(hot.select("node", "hot"), "node").select("key", "fp", "n", "label", "hot")
-    return full.repartition("key").sortWithinPartitions("key").mapInArrow(lambda batches: _forests(batches, similarity), "a long, b long")
+    return full.repartition("key").sortWithinPartitions("key").mapInArrow(tidy(lambda batches: _forests(batches, similarity)), "a long, b long")
 
 
 def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similarity: float, shingle: int, space: Workspace) -> DataFrame:
@@ -246,7 +246,7 @@ def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similari
     """
     store = space.stored
     rows = keyed.select(F.explode("keys").alias("key"), "node")
-    shared = store(rows.repartition("key").sortWithinPartitions("key", "node").mapInArrow(_shared, "key long, node long"))
+    shared = store(rows.repartition("key").sortWithinPartitions("key", "node").mapInArrow(tidy(_shared), "key long, node long"))
     one = keyed.select("id", "node", "fp").join(shared.select("node").distinct(), "node", "left_semi").groupBy("node").agg(F.min("id").alias("id"), F.min("fp").alias("fp"))
     one = store(one)
     release_finished(space.spark)
@@ -278,7 +278,7 @@ def similar_edges(texts: DataFrame, keyed: DataFrame, edges: DataFrame, similari
         side = lambda s: sets.select(F.col("node").alias(f"{s}_node"), F.col("shingles").alias(f"{s}_set"))
         flat = close.select("x.fp", F.col("y.fp").alias("fp_y"), F.col("x.node").alias("x_node"), F.col("y.node").alias("y_node"))
         both = flat.join(side("x"), "x_node").join(side("y"), "y_node").select("fp", "fp_y", "x_set", "y_set")
-        return both.mapInArrow(lambda batches: _similar(batches, similarity), "a long, b long")
+        return both.mapInArrow(tidy(lambda batches: _similar(batches, similarity)), "a long, b long")
 
     for turn in range(PIVOT_ROUNDS + 1):
         if turn:

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import near_copies
-from .common import Workspace, cut, fresh, map_texts, release_finished, table
+from .common import Workspace, cut, fresh, map_texts, release_finished, table, tidy
 from .components import component_roots
 
 SEED = 42
@@ -135,7 +135,7 @@ def probes(fps: DataFrame, refine_above: int = REFINE_ABOVE, small_hot: bool = F
 def linked(fps: DataFrame, refine_above: int = REFINE_ABOVE, small_hot: bool = False) -> DataFrame:
     """Edges (a, b) that connect all fingerprints (fps: distinct longs in column fp) within three bits."""
     rows = probes(fps, refine_above, small_hot).repartition("key").sortWithinPartitions("key")
-    return rows.mapInArrow(_edges_by_key, "a long, b long")
+    return rows.mapInArrow(tidy(_edges_by_key), "a long, b long")
 
 
 def classes(found: DataFrame, id_col: str, fp_col: str, more: Callable[[DataFrame], DataFrame] | None = None, store: Callable[[DataFrame], DataFrame] = cut) -> DataFrame:

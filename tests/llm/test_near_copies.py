@@ -127,3 +127,23 @@ def test_forests_over_batches():
         batches = [pa.RecordBatch.from_arrays([pa.array(c, type=t) for c, t in zip(zip(*rows[k : k + size]), types)], names=["key", "fp", "n", "label", "hot"]) for k in range(0, len(rows), size)]
         got = [e for b in near_copies._forests(iter(batches), 0.8) for e in zip(*(c.to_pylist() for c in b.columns))]
         assert tops(60, known + got) == want and len(got) < 75
+
+
+def test_workers_give_arrow_memory_back(monkeypatch):
+    import pyarrow as pa
+
+    from grovespan.llm import common
+
+    said = []
+
+    class Pool:
+        def release_unused(self):
+            said.append("released")
+
+    def work(batches):
+        held = [*batches]
+        yield from held
+        said.append("done")
+
+    monkeypatch.setattr(pa, "default_memory_pool", Pool)
+    assert list(common.tidy(work)(iter([1, 2]))) == [1, 2] and said == ["released", "done", "released"]
