@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import fresh, table, tidy
+from .common import fresh, kept, table, tidy
 
 #: Pieces remembered by a worker; the cache is emptied when it is full.
 CACHE_PIECES = 200_000
@@ -174,13 +174,15 @@ class ByteBpe:
         return b"".join(map(self.bytes_of.__getitem__, ids)).decode("utf-8", "replace")
 
 
-_coders: dict[str, ByteBpe] = {}
+#: What the coders of a process are kept as; tasks of another kind drop them.
+CODERS = "coders"
 
 
 def coder(file: str) -> ByteBpe:
-    if file not in _coders:
-        _coders[file] = ByteBpe(file)
-    return _coders[file]
+    coders = kept(CODERS)
+    if file not in coders:
+        coders[file] = ByteBpe(file)
+    return coders[file]
 
 
 def public_tokenizer(name: str = "byte_bpe_50k.json") -> str:
@@ -212,7 +214,7 @@ def encode_texts(df: DataFrame, file: str, text_col: str = "text", keep: list[st
                 rest = [batch.column(batch.schema.get_field_index(c)).slice(at, 256) for c in keep]
                 yield pa.RecordBatch.from_arrays(rest + made, names=[*keep, ids_col] + [back_col] * decode)
 
-    out = df.select(*keep, F.col(text_col).alias(slot)).mapInArrow(tidy(run), T.StructType([*[df.schema[c] for c in keep], *fields]))
+    out = df.select(*keep, F.col(text_col).alias(slot)).mapInArrow(tidy(run, CODERS), T.StructType([*[df.schema[c] for c in keep], *fields]))
     return out, ids_col, back_col
 
 

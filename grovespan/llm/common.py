@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import hashlib
 import tempfile
@@ -17,6 +18,8 @@ from pyspark.sql import types as T
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 #: Texts that map_texts hands on at once.
 PART = 1024
+#: Rows of an intermediate table that are worth a file of their own.
+FILE_ROWS = 100_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -68,6 +71,7 @@ class Workspace:
     def __init__(self, spark: SparkSession, name: str):
         self.spark, self.name = spark, f"{name}_{uuid.uuid4().hex}"
         self.folder = f"{shared_checkpoint_dir(spark)}/{self.name}"
+        self.files: int | None = None
         self._count = 0
 
     def __enter__(self) -> Workspace:
@@ -76,18 +80,52 @@ class Workspace:
     def __exit__(self, *_: object) -> None:
         remove_folder(self.spark, self.folder)
 
+    def suit(self, rows: int) -> None:
+        """From now on a table has no more files than so many rows are worth, or than two for each core if that is more.
+
+        Where Hadoop has no native library, each file that a task begins costs a process that is forked off the executor.
+        """
+        self.files = max(2 * self.spark.sparkContext.defaultParallelism, -(-rows // FILE_ROWS))
+
+    def gathered(self, df: DataFrame) -> DataFrame:
+        return df.coalesce(self.files) if self.files else df
+
     def stored(self, df: DataFrame) -> DataFrame:
         """df, written once and read back: a lost executor costs no recomputation."""
         self._count += 1
         path = f"{self.folder}/{self._count}"
-        df.write.option("compression", "zstd").parquet(path)
+        self.gathered(df).write.option("compression", "zstd").parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
 
-def tidy(work: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
-    """`work` on batches, with Arrow's unused memory given back to the system before and after: a worker that is used again would hold it through later steps."""
+_kept: dict[str, dict] = {}
+
+
+def kept(kind: str) -> dict:
+    """What this process keeps of a kind from task to task."""
+    return _kept.setdefault(kind, {})
+
+
+def drop_kept(but: str | None = None) -> None:
+    """Gives up what is kept of other kinds, and its memory back to the system."""
+    others = [kind for kind in _kept if kind != but and _kept[kind]]
+    for kind in others:
+        _kept[kind].clear()
+    if others:
+        gc.collect()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc only
+        if trim:
+            trim(0)
+
+
+def tidy(work: Callable[[Iterator], Iterator], keeps: str | None = None) -> Callable[[Iterator], Iterator]:
+    """`work` on batches, with Arrow's unused memory given back to the system before and after: a worker that is used again would hold it through later steps.
+
+    Of what earlier tasks kept in the process, only the kind `keeps` stays.
+    """
 
     def run(batches: Iterator) -> Iterator:
+        drop_kept(keeps)
         pa.default_memory_pool().release_unused()
         yield from work(batches)
         pa.default_memory_pool().release_unused()

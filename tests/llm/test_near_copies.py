@@ -147,3 +147,53 @@ def test_workers_give_arrow_memory_back(monkeypatch):
 
     monkeypatch.setattr(pa, "default_memory_pool", Pool)
     assert list(common.tidy(work)(iter([1, 2]))) == [1, 2] and said == ["released", "done", "released"]
+
+
+def test_small_tables_between_go_to_few_files(spark, monkeypatch):
+    from pathlib import Path
+
+    from grovespan.llm import common
+
+    seen = []
+    leave = common.Workspace.__exit__
+
+    def look(self, *what):
+        folder = Path(self.folder.removeprefix("file:"))
+        seen.extend(len([*folder.glob(f"{k}/part-*")]) for k in range(2, self._count + 1))
+        leave(self, *what)
+
+    monkeypatch.setattr(common.Workspace, "__exit__", look)
+    texts = families(400)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = sorted(r.doc_id for r in simhash.keep_first(df, similarity=0.8).select("doc_id").collect())
+    seen.clear()
+    conf = {"spark.sql.shuffle.partitions": "61", "spark.sql.adaptive.coalescePartitions.enabled": "false"}
+    before = {k: spark.conf.get(k) for k in conf}
+    try:
+        for k, v in conf.items():
+            spark.conf.set(k, v)
+        assert sorted(r.doc_id for r in simhash.keep_first(df, similarity=0.8).select("doc_id").collect()) == want
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    assert len(seen) > 5 and max(seen) <= 2 * spark.sparkContext.defaultParallelism
+
+
+def test_tables_of_many_rows_have_as_many_files_as_their_rows_are_worth(spark):
+    from grovespan.llm import common
+
+    with common.Workspace(spark, "files") as space:
+        wide = spark.range(0, 1000, 1, 90)
+        assert space.gathered(wide).rdd.getNumPartitions() == 90  # nothing known of its rows
+        space.suit(50 * common.FILE_ROWS + 1)
+        assert space.gathered(wide).rdd.getNumPartitions() == 51
+        assert sorted(r.id for r in space.stored(wide).collect()) == list(range(1000))
+
+
+def test_tasks_drop_what_other_kinds_kept():
+    from grovespan.llm import bpe, common
+
+    ids = bpe.coder(bpe.public_tokenizer()).encode("some words")
+    assert list(common.tidy(iter, bpe.CODERS)([1])) == [1] and common.kept(bpe.CODERS)
+    assert list(common.tidy(iter)([1])) == [1] and not common.kept(bpe.CODERS)
+    assert bpe.coder(bpe.public_tokenizer()).encode("some words") == ids
