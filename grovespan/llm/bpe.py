@@ -199,7 +199,7 @@ def encode_texts(df: DataFrame, file: str, text_col: str = "text", keep: list[st
     """
     keep = list(df.columns) if keep is None else keep
     ids_col, back_col = fresh(df, "ids"), fresh(df, "decoded")
-    slot = fresh(df, "text_in")
+    slot = text_col if text_col in keep else fresh(df, "text_in")  # a text that is kept is sent to the worker once
     fields = [T.StructField(ids_col, T.ArrayType(T.IntegerType(), False))] + [T.StructField(back_col, T.StringType())] * decode
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -214,7 +214,8 @@ def encode_texts(df: DataFrame, file: str, text_col: str = "text", keep: list[st
                 rest = [batch.column(batch.schema.get_field_index(c)).slice(at, 256) for c in keep]
                 yield pa.RecordBatch.from_arrays(rest + made, names=[*keep, ids_col] + [back_col] * decode)
 
-    out = df.select(*keep, F.col(text_col).alias(slot)).mapInArrow(tidy(run, CODERS), T.StructType([*[df.schema[c] for c in keep], *fields]))
+    sent = keep if slot in keep else [*keep, F.col(text_col).alias(slot)]
+    out = df.select(*sent).mapInArrow(tidy(run, CODERS), T.StructType([*[df.schema[c] for c in keep], *fields]))
     return out, ids_col, back_col
 
 

@@ -197,3 +197,14 @@ def test_tasks_drop_what_other_kinds_kept():
     assert list(common.tidy(iter, bpe.CODERS)([1])) == [1] and common.kept(bpe.CODERS)
     assert list(common.tidy(iter)([1])) == [1] and not common.kept(bpe.CODERS)
     assert bpe.coder(bpe.public_tokenizer()).encode("some words") == ids
+
+
+def test_a_kept_text_is_sent_to_the_encoder_once(spark):
+    from grovespan.llm import bpe
+
+    df = spark.createDataFrame([(1, "one two"), (2, None), (3, "")], "doc_id long, text string")
+    out, ids, back = bpe.encode_texts(df, bpe.public_tokenizer(), decode=True)
+    assert out._jdf.queryExecution().analyzed().children().head().output().size() == 2
+    assert {r.doc_id: (r.text, len(r[ids]), r[back]) for r in out.collect()} == {1: ("one two", 2, "one two"), 2: (None, 0, ""), 3: ("", 0, "")}
+    apart, ids, _ = bpe.encode_texts(df, bpe.public_tokenizer(), keep=["doc_id"])
+    assert apart.columns == ["doc_id", ids] and {r.doc_id: len(r[ids]) for r in apart.collect()} == {1: 2, 2: 0, 3: 0}
