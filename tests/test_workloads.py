@@ -30,3 +30,10 @@ def test_entry(spark):
 
     assert e.entry(spark).count() == 2645
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+@pytest.mark.parametrize("name", ["experiment_twigs", "table1_cardinality", "experiment_ratios", "metrics_or_growth", "metrics_split_vs_holistic"])
+def test_cursor_experiments_keep_no_tree(spark, sf, name):
+    """They read the tags of their queries in one pass, and the tree is not written to memory or disk."""
+    plan = QUERIES[name](spark, sf)._jdf.queryExecution().toString()
+    assert "InMemoryRelation" not in plan and plan.split("== Physical Plan ==")[1].count("MapInArrow") == 1
