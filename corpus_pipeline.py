@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grovespan.llm import bpe, decontaminate, host_rules, pii, simhash
-from grovespan.llm.common import cut, fresh, table
+from grovespan.llm.common import cut, table
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,10 +41,9 @@ def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The token ids of each text, their number, and whether decoding gives the text back."""
-    text = fresh(docs, "whole_text")
     keep = [c for c in docs.columns if c != "text"]
-    out, ids, decoded = bpe.encode_texts(docs.withColumn(text, F.coalesce("text", F.lit(""))), bpe.public_tokenizer(), text, [*keep, text], decode=True)
-    return out.select(*keep, F.col(ids).alias("ids"), F.size(ids).cast("long").alias("n_tokens"), (F.col(decoded) == F.col(text)).alias("round_trip"))
+    out, ids, same = bpe.encode_texts(docs, bpe.public_tokenizer(), "text", keep, compare=True)
+    return out.select(*keep, F.col(ids).alias("ids"), F.size(ids).cast("long").alias("n_tokens"), F.col(same).alias("round_trip"))
 
 
 STAGES = [
